@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from lcroute.llm import neardup
+from lcroute.llm import mixing, neardup, tokencount, topk, urlfilter
 from lcroute.llm.common import table
 
 
@@ -26,5 +26,99 @@ SELECT w.doc_id, CAST(coalesce(n.n, 0) AS BIGINT) AS n_shingles, m.c AS componen
 FROM w LEFT JOIN n ON n.doc_id = w.doc_id JOIN (SELECT a, min(b) AS c FROM r GROUP BY a) m ON m.a = w.doc_id
 """
 
-QUERIES = {"op1_minhash_near_dedup": op1_minhash_near_dedup}
-ORACLES = {"op1_minhash_near_dedup": _OP1_SQL}
+
+def op2_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(table(spark, sf_dir, "documents"))
+
+
+_OP2_SQL = rf"""
+WITH d AS (SELECT doc_id, source, coalesce(len(list_filter(string_split_regex(text, '[\x20\x09-\x0D]+'), lambda x: x <> '')), 0) AS size FROM documents),
+p AS (SELECT source, CAST(sum(size) AS HUGEINT) AS s, row_number() OVER (ORDER BY source ASC NULLS LAST) AS i FROM d GROUP BY source),
+w AS (SELECT source, s, CAST([5, 2, 1][(i - 1) % 3 + 1] AS HUGEINT) AS w, 3 * s AS cap FROM p),
+o AS (SELECT *, sum(s) OVER () - coalesce(sum(cap) OVER k, 0) AS ls, sum(w) OVER () - coalesce(sum(w) OVER k, 0) AS lw
+      FROM w WINDOW k AS (ORDER BY CAST(cap AS DOUBLE) / CAST(w AS DOUBLE), source NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)),
+f AS (SELECT *, cap * lw < w * ls AS capped FROM o),
+t AS (SELECT source, CAST(s AS BIGINT) AS source_size,
+      CASE WHEN capped THEN CAST(cap AS DOUBLE) ELSE CAST(w * (sum(s) OVER () - sum(CASE WHEN capped THEN cap ELSE 0 END) OVER ()) AS DOUBLE)
+        / CAST(sum(w) OVER () - sum(CASE WHEN capped THEN w ELSE 0 END) OVER () AS DOUBLE) END AS target FROM f),
+m AS (SELECT d.doc_id, CAST(d.size AS BIGINT) AS size, t.source_size, t.target,
+      CASE WHEN t.source_size > 0 THEN t.target / CAST(t.source_size AS DOUBLE) ELSE 0.0 END AS rate,
+      CAST(CAST('0x' || substr(md5('{mixing.SEED}/round/' || coalesce(CAST(d.doc_id AS VARCHAR), '')), 1, 5) AS BIGINT) AS DOUBLE) / 1048576.0 AS u,
+      CAST(CAST('0x' || substr(md5('{mixing.SEED}/start/' || coalesce(CAST(d.doc_id AS VARCHAR), '')), 1, 5) AS BIGINT) AS DOUBLE) / 1048576.0 AS v
+      FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source),
+k AS (SELECT *, CASE WHEN size > 0 THEN least(CAST(floor(size * rate + u) AS BIGINT), 3 * size) ELSE 0 END AS taken, CAST(floor(rate) AS INTEGER) AS repeats FROM m)
+SELECT doc_id, size, source_size, target, taken, repeats, taken - repeats * size AS part_words,
+  CAST(floor(v * (size - (taken - repeats * size) + 1)) AS BIGINT) AS part_start FROM k
+"""
+
+
+def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from lcroute import _tokenizer_assets
+
+    return tokencount.count_tokens(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
+def op7_url_trust(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urlfilter.judge(table(spark, sf_dir, "pages"))
+
+
+def _rounds_sql(name: str, edges: str, seed: str) -> str:
+    """SQL of the ranks after all rounds, one step of the chain a round."""
+    out = f"{name}_out AS (SELECT src, sum(weight) AS o FROM {edges} GROUP BY src), {name}0 AS (SELECT host, {seed} AS r FROM masses WHERE {seed} > 0)"
+    for i in range(urlfilter.ROUNDS):
+        out += f""", {name}{i + 1} AS (SELECT host, sum(r) AS r FROM (
+            SELECT e.dst AS host, CAST(p.r AS HUGEINT) * {urlfilter.DAMP} * e.weight // (q.o * {urlfilter.DAMP_OF}) AS r
+            FROM {edges} e JOIN {name}_out q ON q.src = e.src JOIN {name}{i} p ON p.host = e.src
+            UNION ALL SELECT host, {seed} * {urlfilter.DAMP_OF - urlfilter.DAMP} // {urlfilter.DAMP_OF} FROM masses WHERE {seed} > 0) GROUP BY host)"""
+    return out
+
+
+def _rule_sql(value: str) -> str:
+    rules = sorted(urlfilter.RULES, key=lambda r: -len(r[1] + r[2]))
+    return "CASE " + " ".join(f"WHEN (host = '{h}' OR ends_with(host, '.{h}')) AND starts_with(path, '{p}') THEN '{h + p if value == 'rule' else v}'" for v, h, p in rules) + " END"
+
+
+_HOST = r"coalesce(translate(regexp_extract({0}, '(?s)^.*?://([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '')"
+_OP7_SQL = rf"""
+WITH p AS (SELECT page_id, html, {_HOST.format("url")} AS host, coalesce(regexp_extract(url, '(?s)^.*?://[^/?#]*([^?#]*)', 1), '') AS path FROM pages),
+j AS (SELECT page_id, host, path, {_rule_sql("rule")} AS rule, {_rule_sql("verdict")} AS ruled FROM p),
+h AS (SELECT host AS src, unnest(list_distinct(regexp_extract_all(html, '{urlfilter.HREF.replace("'", "''")}', 1))) AS href FROM p),
+l AS (SELECT src, dst, count(*) AS weight FROM (SELECT src, CASE WHEN starts_with(href, '//') THEN {_HOST.format("'x:' || href")}
+      WHEN contains(split_part(href, '?', 1), '://') THEN {_HOST.format("href")} ELSE src END AS dst FROM h) WHERE src <> '' AND dst <> '' GROUP BY src, dst),
+b AS (SELECT dst AS src, src AS dst, weight FROM l),
+c AS (SELECT host, count(*) FILTER (ruled = 'allow') AS a, count(*) FILTER (ruled = 'block') AS x FROM j WHERE host <> '' GROUP BY host),
+masses AS (SELECT host, CAST(a AS HUGEINT) * {urlfilter.UNIT} // greatest(sum(a) OVER (), 1) AS trusted, CAST(x AS HUGEINT) * {urlfilter.UNIT} // greatest(sum(x) OVER (), 1) AS distrusted FROM c),
+{_rounds_sql("t", "l", "trusted")}, {_rounds_sql("d", "b", "distrusted")}
+SELECT j.page_id, j.host, j.path, j.rule,
+  coalesce(j.ruled, CASE WHEN coalesce(dd.r, 0) > coalesce(tt.r, 0) THEN 'block' ELSE 'allow' END) AS verdict,
+  CAST(coalesce(tt.r, 0) AS BIGINT) AS trust, CAST(coalesce(dd.r, 0) AS BIGINT) AS distrust
+FROM j LEFT JOIN t{urlfilter.ROUNDS} tt ON tt.host = j.host LEFT JOIN d{urlfilter.ROUNDS} dd ON dd.host = j.host
+"""
+
+
+def op9_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.search(table(spark, sf_dir, "embeddings"), "vec_id % 100 = 0")
+
+
+_OP9_SQL = """
+WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(1024 * CAST(x AS DOUBLE)) AS BIGINT)) AS e FROM embeddings
+  WHERE embedding IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+s AS (SELECT q.vec_id AS query_id, c.vec_id, CAST(list_dot_product(CAST(q.e AS DOUBLE[]), CAST(c.e AS DOUBLE[])) AS BIGINT) AS score
+  FROM v q JOIN v c ON q.vec_id % 100 = 0 AND q.vec_id <> c.vec_id),
+r AS (SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank, vec_id, score FROM s)
+SELECT * FROM r WHERE rank <= 10
+"""
+
+QUERIES = {
+    "op1_minhash_near_dedup": op1_minhash_near_dedup,
+    "op2_source_mixing": op2_source_mixing,
+    "op5_token_counts": op5_token_counts,
+    "op7_url_trust": op7_url_trust,
+    "op9_exact_top_k": op9_exact_top_k,
+}
+ORACLES = {
+    "op1_minhash_near_dedup": _OP1_SQL,
+    "op2_source_mixing": _OP2_SQL,
+    "op7_url_trust": _OP7_SQL,
+    "op9_exact_top_k": _OP9_SQL,
+}
