@@ -37,7 +37,7 @@ WORDS = 5
 K = 48
 MIN_SHARED = 16
 BLOCK = 64
-BLOCKS = 40
+BLOCKS = 12
 LARGEST_BLOCK = 1024
 BROADCAST_IDS = 1_000_000
 _PAD = np.uint64(0xFFFFFFFFFFFFFFFF)
