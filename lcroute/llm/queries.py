@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from lcroute.llm import mixing, neardup, tokencount, topk, urlfilter
+from lcroute.llm import langid, mixing, neardup, tokencount, topk, toxicity, urlfilter, warc
 from lcroute.llm.common import table
 
 
@@ -109,16 +109,43 @@ r AS (SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY sc
 SELECT * FROM r WHERE rank <= 10
 """
 
+
+def op3_toxicity_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return toxicity.judge(docs, toxicity.learn(docs, table(spark, sf_dir, "labels")))
+
+
+def op6_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.round_trip(table(spark, sf_dir, "pages"))
+
+
+_OP6_SQL = """
+WITH p AS (SELECT page_id, octet_length(encode(coalesce(html, ''))) AS n, sha1(encode(coalesce(html, ''))) AS d FROM pages),
+m AS (SELECT *, max(page_id) OVER (PARTITION BY d, n) AS top FROM p)
+SELECT page_id, CAST(n AS BIGINT) AS payload_bytes, d AS payload_digest,
+  CASE WHEN n >= 1000 AND page_id <> top THEN 'revisit' ELSE 'response' END AS record_type,
+  CASE WHEN n >= 1000 AND page_id <> top THEN top END AS refers_to FROM m
+"""
+
+
+def op8_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.identify(table(spark, sf_dir, "documents"))
+
+
 QUERIES = {
     "op1_minhash_near_dedup": op1_minhash_near_dedup,
     "op2_source_mixing": op2_source_mixing,
+    "op3_toxicity_chain": op3_toxicity_chain,
     "op5_token_counts": op5_token_counts,
+    "op6_warc_round_trip": op6_warc_round_trip,
     "op7_url_trust": op7_url_trust,
+    "op8_language_id": op8_language_id,
     "op9_exact_top_k": op9_exact_top_k,
 }
 ORACLES = {
     "op1_minhash_near_dedup": _OP1_SQL,
     "op2_source_mixing": _OP2_SQL,
+    "op6_warc_round_trip": _OP6_SQL,
     "op7_url_trust": _OP7_SQL,
     "op9_exact_top_k": _OP9_SQL,
 }
