@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from lcroute.llm import langid, mixing, neardup, tokencount, topk, toxicity, urlfilter, warc
+from lcroute.llm import decontaminate, langid, licenses, mixing, neardup, tokencount, topk, toxicity, urlfilter, warc
 from lcroute.llm.common import table
 
 
@@ -132,15 +132,25 @@ def op8_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.identify(table(spark, sf_dir, "documents"))
 
 
+def op4_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan_licenses(table(spark, sf_dir, "documents"))
+
+
 QUERIES = {
     "op1_minhash_near_dedup": op1_minhash_near_dedup,
     "op2_source_mixing": op2_source_mixing,
     "op3_toxicity_chain": op3_toxicity_chain,
+    "op4_benchmark_decontamination": op4_benchmark_decontamination,
     "op5_token_counts": op5_token_counts,
     "op6_warc_round_trip": op6_warc_round_trip,
     "op7_url_trust": op7_url_trust,
     "op8_language_id": op8_language_id,
     "op9_exact_top_k": op9_exact_top_k,
+    "op10_license_scan": op10_license_scan,
 }
 ORACLES = {
     "op1_minhash_near_dedup": _OP1_SQL,
