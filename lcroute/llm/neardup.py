@@ -13,7 +13,8 @@ How the work stays linear in practice:
   a chance below 1e-9, so each class is listed only under its rarest K - MIN_SHARED + 1
   values. Passages common to many documents fall out, and no link is lost with them.
 * Each list is led by its member with the most shared values. Lists with the same leader
-  merge, so a family of copies is one group instead of one group per value.
+  merge, and so do groups whose leader is listed under a higher one: a family of copies is
+  one group or few instead of one group per value.
 * A group beyond BLOCK members is cut into blocks by size class, and pairs of blocks are
   separate units of work. Blocks whose sizes rule out a link never meet.
 * A unit emits a spanning forest of its verified links, not the pairs.
@@ -187,12 +188,17 @@ def _memberships(classes: DataFrame) -> DataFrame:
         listed.groupBy("value")
         .agg(F.max(F.struct("weight", (-F.col("rep")).alias("back"))).alias("best"), F.count("*").alias("c"))
         .where("c > 1")
-        .select("value", (-F.col("best.back")).alias("leader"))
+        .select("value", (-F.col("best.back")).alias("leader"), F.col("best.weight").alias("rank"))
     )
     leaders = materialize(leaders, "leaders")
-    members = materialize(listed.join(leaders, "value").select("leader", "rep", "n_shingles").distinct(), "members")
-    discard(listed, leaders)
-    return members
+    members = materialize(listed.join(leaders, "value").select("leader", "rank", "rep", "n_shingles").distinct(), "members")
+    # A leader that is listed under a higher one hands its group over to the highest of them.
+    above = members.groupBy("rep").agg(F.max(F.struct("rank", (-F.col("leader")).alias("back"))).alias("best"))
+    above = materialize(above.select(F.col("rep").alias("below"), (-F.col("best.back")).alias("above")), "above")
+    merged = members.join(above, members.leader == above.below).select(F.col("above").alias("leader"), "rep", "n_shingles").distinct()
+    merged = materialize(merged, "members")
+    discard(listed, leaders, members, above)
+    return merged
 
 
 def _units(members: DataFrame) -> DataFrame:
