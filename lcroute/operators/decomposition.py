@@ -76,17 +76,19 @@ def eliminate_rounds(edges: DataFrame, core_edges: int = CORE_EDGES, largest: in
         removed.append(bag.withColumn("turn", F.lit(len(removed))))
         left = following
 
+    turns = len(removed)
+
     def core(_, pdf: pd.DataFrame) -> pd.DataFrame:
         sequence, number = intask.round_order(intask.adjacency(zip(pdf["a"].tolist(), pdf["b"].tolist())))
-        return pd.DataFrame([(v, near, number[v] + len(removed)) for v, near in sequence], columns=["a", "near", "turn"])
+        return pd.DataFrame([(v, near, number[v] + turns) for v, near in sequence], columns=["a", "near", "turn"])
 
-    rows = left.groupBy(F.lit(0)).applyInPandas(core, "a long, near array<long>, turn int")
+    rows = left.groupBy().applyInPandas(core, "a long, near array<long>, turn int")
     for part in removed:
         rows = rows.union(part.select("a", "near", "turn"))
-    gone = set() if not removed else None
-    isolated = edges.select(F.explode(F.array("u", "v")).alias("a")).distinct().join(rows.select("a"), "a", "left_anti") if gone is None else None
-    if isolated is not None:
-        rows = rows.union(isolated.select("a", F.array().cast("array<long>"), F.lit(1 << 30)))
+    rows = materialize(rows, "sequence")
+    # A vertex whose neighbours have all gone without leaving it an edge goes last.
+    alone = edges.select(F.explode(F.array("u", "v")).alias("a")).distinct().join(rows.select("a"), "a", "left_anti")
+    rows = rows.union(alone.select("a", F.array().cast("array<long>").alias("near"), F.lit(1 << 30).alias("turn")))
     return _annotated(materialize(rows, "sequence"), edges, largest)
 
 
@@ -135,7 +137,7 @@ def eliminate_partitioned(edges: DataFrame, regions: DataFrame, largest: int = 0
         sequence = intask.strict_order(intask.adjacency(zip(pdf["u"].tolist(), pdf["v"].tolist())))
         return pd.DataFrame([(v, near, (1 << 29) + i) for i, (v, near) in enumerate(sequence)], columns=["a", "near", "turn"])
 
-    rows = out.where("a is not null").select("a", "near", "turn").union(outer.groupBy(F.lit(0)).applyInPandas(core, "a long, near array<long>, turn int"))
+    rows = out.where("a is not null").select("a", "near", "turn").union(outer.groupBy().applyInPandas(core, "a long, near array<long>, turn int"))
     lonely = edges.select(F.explode(F.array("u", "v")).alias("a")).distinct().join(rows.select("a"), "a", "left_anti")
     rows = rows.union(lonely.select("a", F.array().cast("array<long>").alias("near"), F.lit((1 << 30)).alias("turn")))
     return _annotated(materialize(rows, "sequence"), edges, largest)

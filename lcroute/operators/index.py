@@ -129,8 +129,8 @@ def partial_only(edges: DataFrame, bags: DataFrame, directed: bool = False) -> D
         intask.partials(order, up, f)
         return pd.DataFrame(_flatten(int(key[0]), -1, f, [(v, u) for v in order for u in up[v]], False, directed), columns=_COLUMNS)
 
-    placed = edges.join(bags.select(F.col("v").alias("u"), "component"), "u")
-    return bags.groupBy("component").cogroup(placed.groupBy("component")).applyInPandas(run, ROWS)
+    placed = edges.join(bags.select(F.col("v").alias("u"), F.col("component").alias("part")), "u")
+    return bags.groupBy("component").cogroup(placed.groupBy("part")).applyInPandas(run, ROWS)
 
 
 def build_levels(edges: DataFrame, bags: DataFrame, level: str = "level", sequential_levels: bool = True) -> DataFrame:
@@ -188,8 +188,8 @@ def by_definition(edges: DataFrame, bags: DataFrame, masks: list[int], directed:
         rows = [(v, u, way, m, d) for (v, u, way), e in f.items() for d, m, *_ in intask.prune(e)]
         return pd.DataFrame(rows, columns=["v", "u", "dir", "mask", "dist"])
 
-    placed = edges.join(bags.select(F.col("v").alias("u"), "component"), "u")
-    return bags.groupBy("component").cogroup(placed.groupBy("component")).applyInPandas(run, "v long, u long, dir int, mask long, dist long")
+    placed = edges.join(bags.select(F.col("v").alias("u"), F.col("component").alias("part")), "u")
+    return bags.groupBy("component").cogroup(placed.groupBy("part")).applyInPandas(run, "v long, u long, dir int, mask long, dist long")
 
 
 def frontier_stats(ftree: DataFrame) -> DataFrame:
