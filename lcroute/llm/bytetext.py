@@ -10,7 +10,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401  (pa.compute)
 
-SEGMENT = 1 << 21
+SEGMENT = 1 << 18
 _SPACE = (0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D)
 _MULTIPLIER = np.uint64(0x9E3779B97F4A7C15 | 1)
 _STATE: dict = {}
@@ -90,7 +90,7 @@ class Words:
 
 
 def words(raw: np.ndarray, offsets: np.ndarray, rule: str = "space") -> Words:
-    """Words of each text. Works through segments of a few MB that are cut between words,
+    """Words of each text. Works through segments that are cut between words,
     so temporary memory doesn't grow with the length of a text."""
     if rule not in _STATE:
         _STATE[rule] = RULES[rule]()
@@ -160,7 +160,7 @@ def grams(found: Words, n: int) -> tuple[np.ndarray, np.ndarray]:
     return out, out_offsets
 
 
-def slices(batch: pa.RecordBatch, column: str, limit: int = 4 << 20):
+def slices(batch: pa.RecordBatch, column: str, limit: int = 1 << 20):
     """Cut a batch so that the texts of each piece have about limit bytes together."""
     if not batch.num_rows:
         return

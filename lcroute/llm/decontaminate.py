@@ -159,7 +159,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """
     source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     schema = "doc_id long, item_id long, score double, end_word long"
-    result = docs.sparkSession.createDataFrame([], schema)
+    result = source.where("false").select("doc_id", F.lit(0).cast("long").alias("item_id"), F.lit(0.0).alias("score"), F.lit(0).cast("long").alias("end_word"))
     for block in _blocks(docs, benchmark):
 
         def find(batches, block=block):
