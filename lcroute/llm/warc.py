@@ -165,26 +165,25 @@ def write_archives(pages: DataFrame, target: str, least: int = LEAST_BYTES, roll
             state["file"] = None
 
         page, ordinal, notes_of = (), 0, {}
-        for batch in batches:
-            for row in batch.to_pylist():
-                if page != (row["page_id"],):
-                    page, ordinal, notes_of = (row["page_id"],), 0, {}
-                if row["kind"] == 0:
-                    notes_of[row["digest"]] = row["refers_to"]
-                    continue
-                payload = (row["html"] or "").encode()
-                refers_to = notes_of.get(hashlib.sha1(payload).hexdigest()) if notes_of and len(payload) >= least else None
-                data = encode_record(row["page_id"], ordinal, row["url"], payload, refers_to)
-                ordinal += 1
-                if state["file"] and state["bytes"] + len(data) > roll:
-                    close()
-                if not state["file"]:
-                    temporary = f"_{attempt}-{state['seq']}.tmp"
-                    state |= {"file": system.open_output_stream(f"{folder}/{temporary}", compression=None), "temporary": temporary, "shard": row["shard"], "records": 0, "bytes": 0, "sha1": hashlib.sha1()}
-                state["file"].write(data)
-                state["records"] += 1
-                state["bytes"] += len(data)
-                state["sha1"].update(data)
+        for row in (row for batch in batches for i in range(0, batch.num_rows, 128) for row in batch.slice(i, 128).to_pylist()):
+            if page != (row["page_id"],):
+                page, ordinal, notes_of = (row["page_id"],), 0, {}
+            if row["kind"] == 0:
+                notes_of[row["digest"]] = row["refers_to"]
+                continue
+            payload = (row["html"] or "").encode()
+            refers_to = notes_of.get(hashlib.sha1(payload).hexdigest()) if notes_of and len(payload) >= least else None
+            data = encode_record(row["page_id"], ordinal, row["url"], payload, refers_to)
+            ordinal += 1
+            if state["file"] and state["bytes"] + len(data) > roll:
+                close()
+            if not state["file"]:
+                temporary = f"_{attempt}-{state['seq']}.tmp"
+                state |= {"file": system.open_output_stream(f"{folder}/{temporary}", compression=None), "temporary": temporary, "shard": row["shard"], "records": 0, "bytes": 0, "sha1": hashlib.sha1()}
+            state["file"].write(data)
+            state["records"] += 1
+            state["bytes"] += len(data)
+            state["sha1"].update(data)
         if state["file"]:
             close()
         if done:
