@@ -117,7 +117,7 @@ class Chain:
         models = []
         for c in range(labels.shape[1]):
             y = labels[:, c].astype(float)
-            if y.min(initial=1) == y.max(initial=0):  # one class only: a constant
+            if not len(y) or y.min() == y.max():  # one class only: a constant
                 constant = Linear(dense.shape[1])
                 constant.bias = 8.0 if len(y) and y[0] else -8.0
                 models.append(constant)
@@ -128,7 +128,7 @@ class Chain:
                 for f in range(FOLDS if c + 1 < labels.shape[1] else 0):
                     train, held = folds[rows] != f, folds == f
                     own = folds != f
-                    if not held.any() or y[own].min(initial=1) == y[own].max(initial=0):
+                    if not held.any() or not own.any() or y[own].min() == y[own].max():
                         continue
                     renumber = np.cumsum(own) - 1
                     part = Linear(dense.shape[1]).fit(index[train], value[train], renumber[rows[train]], dense[own], y[own])
