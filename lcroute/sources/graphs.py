@@ -145,8 +145,13 @@ def tables_of(sql: str) -> list[str]:
 
 def read_graph(spark: SparkSession, sf_dir: str, sql: str) -> DataFrame:
     """The graph of a SQL text over the Parquet tables of a folder."""
+    zone = spark.conf.get("spark.sql.session.timeZone")
+    # Timestamps without a zone are read as UTC. Casts take their zone when they are analysed.
     spark.conf.set("spark.sql.session.timeZone", "UTC")
-    return spark.sql(sql, **{t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in tables_of(sql)})
+    try:
+        return spark.sql(sql, **{t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in tables_of(sql)})
+    finally:
+        spark.conf.set("spark.sql.session.timeZone", zone)
 
 
 def for_duckdb(sql: str) -> str:
