@@ -12,15 +12,15 @@ def components(edges: DataFrame, max_rounds: int = 64) -> DataFrame:
 
     Every round maps each node to the smallest of itself and its neighbours and contracts
     the graph to these images, so stars vanish in one round and paths shrink geometrically.
-    Nodes without an edge don't appear. Each round's tables are written to the shared folder.
+    The images compose to the components at the end. Nodes without an edge don't appear.
+    Each round's tables are written to the shared folder.
     """
-    edges = materialize(edges.select("a", "b").where("a is not null and b is not null and a <> b").distinct(), "edges")
-    labels = materialize(
-        edges.select(F.explode(F.array("a", "b")).alias("node")).distinct().withColumn("component", F.col("node")), "labels"
-    )
-    for _ in range(max_rounds):
-        if edges.isEmpty():
-            break
+    given = materialize(edges.select("a", "b").where("a is not null and b is not null and a <> b").distinct(), "edges")
+    labels = given.select(F.explode(F.array("a", "b")).alias("node")).distinct().withColumn("component", F.col("node"))
+    images, edges = [], given
+    while not edges.isEmpty():
+        if len(images) == max_rounds:
+            raise RuntimeError(f"components: not settled after {max_rounds} rounds")
         both = edges.union(edges.select("b", "a"))
         image = materialize(
             both.groupBy("a").agg(F.min("b").alias("low")).select(F.col("a").alias("at"), F.least("a", "low").alias("low")), "image"
@@ -29,11 +29,12 @@ def components(edges: DataFrame, max_rounds: int = 64) -> DataFrame:
         moved = half.join(image, half.b == image["at"]).select("a", F.col("low").alias("b"))
         moved = moved.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
         moved = materialize(moved, "edges")
-        renamed = labels.join(image, labels.component == image["at"], "left").select("node", F.coalesce("low", "component").alias("component"))
-        renamed = materialize(renamed, "labels")
-        discard(edges, labels, image)
-        edges, labels = moved, renamed
-    else:
-        raise RuntimeError(f"components: not settled after {max_rounds} rounds")
-    discard(edges)
+        if edges is not given:
+            discard(edges)
+        images.append(image)
+        edges = moved
+    for image in images:
+        labels = labels.join(image, labels.component == image["at"], "left").select("node", F.coalesce("low", "component").alias("component"))
+    labels = materialize(labels, "labels")
+    discard(given, edges, *images)
     return labels

@@ -50,15 +50,21 @@ def scratch_path(spark: SparkSession, tag: str) -> str:
     return f"{shared_dir(spark).rstrip('/')}/lcroute-{tag}-{uuid.uuid4().hex}"
 
 
+#: Tasks, and so files, of an intermediate table for each core of the cluster.
+TASKS_PER_CORE = 6
+
+
 def materialize(df: DataFrame, tag: str = "stage") -> DataFrame:
-    """Cut the lineage: write the rows as a table in the shared folder and read it back.
+    """Cut the lineage: write the rows as a table in the shared folder and read it back. Where
+    a plan has more than TASKS_PER_CORE partitions a core, neighbours share a task and a file:
+    all cores stay busy, and a small table isn't a crowd of tiny files.
 
     Unlike a local checkpoint the files survive lost executors; unlike a cached plan the
     re-read table carries no partitioning, so later joins can be split when skewed.
     """
     spark = df.sparkSession
     path = scratch_path(spark, tag)
-    df.write.parquet(path)
+    df.coalesce(TASKS_PER_CORE * spark.sparkContext.defaultParallelism).write.parquet(path)
     back = spark.read.schema(df.schema).parquet(path)
     back._scratch = path
     return back
