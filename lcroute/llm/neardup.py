@@ -270,7 +270,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
         .mapInArrow(_estimate, "unit string, rep long")
     )
     candidates = materialize(estimated, "candidates")
-    chosen = materialize(candidates.select("rep").distinct(), "chosen")
+    chosen = candidates.select("rep").distinct()
     known = F.broadcast(chosen) if chosen.count() <= BROADCAST_IDS else chosen
     sets = source.join(known, source.doc_id == known.rep, "left_semi").mapInArrow(_full_sets, "rep long, hashes binary")
     links = candidates.join(sets, "rep").repartition("unit").sortWithinPartitions("unit").mapInArrow(_verify, "a long, b long")
@@ -279,7 +279,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
         classes.select("print", "rep").join(reached, classes.rep == reached.node, "left").select("print", F.coalesce("component", "rep").alias("component")),
         "found",
     )
-    discard(members, units, candidates, chosen, reached, classes)
+    discard(members, units, candidates, reached, classes)
     linked = sketches.where("n_shingles > 0 and doc_id is not null").join(found, "print", "left")
     alone = sketches.where("n_shingles = 0 or doc_id is null").withColumn("component", F.col("doc_id"))
     columns = ["doc_id", "n_shingles", F.col("component").alias("component_id"), F.coalesce(F.col("doc_id") == F.col("component"), F.lit(False)).alias("kept")]
