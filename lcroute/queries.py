@@ -363,7 +363,7 @@ def q_frontier_pairs(spark, sf_dir):
 
 # Frontier algebra on rows made of orders: masks of priorities, distances in cents.
 
-_ROWS_SQL = "SELECT o_custkey % 50 AS k, CAST(power(2, CAST(substr(o_orderpriority, 1, 1) AS INT)) AS BIGINT) | CAST(power(2, o_custkey % 3) AS BIGINT) AS mask, CAST(round(o_totalprice * 100) AS BIGINT) AS dist FROM {orders} WHERE o_orderkey % 7 = 0"
+_ROWS_SQL = "SELECT o_custkey % 50 AS k, CAST(power(2, CAST(substr(o_orderpriority, 1, 1) AS INT)) AS BIGINT) | CAST(power(2, o_custkey % 3) AS BIGINT) AS mask, CAST(round(o_totalprice * 100) AS BIGINT) AS dist FROM {orders}"
 _F_SQL = f"f AS (SELECT k, mask, min(dist) AS dist FROM ({_ROWS_SQL.replace('{orders}', 'orders')}) x GROUP BY k, mask), p AS (SELECT * FROM f WHERE NOT EXISTS (SELECT 1 FROM f o WHERE o.k = f.k AND o.mask <> f.mask AND (o.mask & ~f.mask) = 0 AND o.dist <= f.dist))"
 
 
@@ -371,6 +371,12 @@ def _rows(spark, sf_dir):
     return spark.sql(_ROWS_SQL, orders=_read(spark, sf_dir, "orders"))
 
 
+def _least_rows(spark, sf_dir):
+    """One row per group and mask, as many as there are masks however many orders there are:
+    of equal masks only the least distance can stay in a frontier."""
+    return _rows(spark, sf_dir).groupBy("k", "mask").agg(F.min("dist").alias("dist"))
+
+
 @register("q_frontier_prune", f"WITH {_F_SQL} SELECT k, mask, dist FROM p")
 def q_frontier_prune(spark, sf_dir):
     return A.frontier_prune_rows(_rows(spark, sf_dir), ["k"])
@@ -378,13 +384,13 @@ def q_frontier_prune(spark, sf_dir):
 
 @register("q_frontier_join", f"WITH {_F_SQL}, j AS (SELECT a.k, a.mask | b.mask AS mask, min(a.dist + b.dist) AS dist FROM p a JOIN p b ON b.k = a.k GROUP BY 1, 2) SELECT k, mask, dist FROM j WHERE NOT EXISTS (SELECT 1 FROM j o WHERE o.k = j.k AND o.mask <> j.mask AND (o.mask & ~j.mask) = 0 AND o.dist <= j.dist)")
 def q_frontier_join(spark, sf_dir):
-    f = _rows(spark, sf_dir).groupBy("k").agg(A.frontier_agg(F.col("mask"), F.col("dist")).alias("f"))
+    f = _least_rows(spark, sf_dir).groupBy("k").agg(A.frontier_agg(F.col("mask"), F.col("dist")).alias("f"))
     return f.select("k", F.explode(A.frontier_join(F.col("f"), F.col("f"))).alias("e")).select("k", F.col("e.mask").alias("mask"), F.col("e.dist").alias("dist"))
 
 
 @register("q_frontier_lookup", f"WITH {_F_SQL}, m AS (SELECT range AS m FROM range(0, 64, 9)) SELECT k, CAST(m AS BIGINT) AS allowed, min(CASE WHEN (mask & ~m) = 0 THEN dist END) AS dist FROM p, m GROUP BY k, m")
 def q_frontier_lookup(spark, sf_dir):
-    f = _rows(spark, sf_dir).groupBy("k").agg(A.frontier_agg(F.col("mask"), F.col("dist")).alias("f"))
+    f = _least_rows(spark, sf_dir).groupBy("k").agg(A.frontier_agg(F.col("mask"), F.col("dist")).alias("f"))
     asked = f.select("k", "f", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(63).cast("long"), F.lit(9).cast("long"))).alias("allowed"))
     return asked.select("k", "allowed", A.frontier_lookup(F.col("f"), F.col("allowed")).alias("dist"))
 
@@ -392,7 +398,7 @@ def q_frontier_lookup(spark, sf_dir):
 @register("q_frontier_sql_functions", f"WITH {_F_SQL} SELECT k, count(*) AS n, min(CASE WHEN (mask & ~30) = 0 THEN dist END) AS dist FROM p GROUP BY k")
 def q_frontier_sql_functions(spark, sf_dir):
     A.register(spark)
-    lists = _rows(spark, sf_dir).groupBy("k").agg(F.collect_list(F.struct("mask", "dist")).alias("f"))
+    lists = _least_rows(spark, sf_dir).groupBy("k").agg(F.collect_list(F.struct("mask", "dist")).alias("f"))
     return spark.sql("SELECT k, CAST(size(frontier_prune(f)) AS BIGINT) AS n, frontier_lookup(frontier_prune(f), 30L) AS dist FROM {t}", t=lists)
 
 
