@@ -283,7 +283,7 @@ def q_directed_evt(spark, sf_dir):
     return Q.query_tree(ftree, bags, spark.sql(sql, events=_read(spark, sf_dir, "events")), directed=True)
 
 
-_WEB_BATCH = "SELECT CAST(row_number() OVER (ORDER BY u, v) AS BIGINT) AS qid, u AS s, v AS t, CAST(15 - mask * (eid % 2) AS BIGINT) AS mask FROM (SELECT min(eid) AS eid, u, v, min(mask) AS mask FROM g GROUP BY u, v) x WHERE eid % 29 = 0"
+_WEB_BATCH = "SELECT CAST(row_number() OVER (ORDER BY u, v) AS BIGINT) AS qid, u AS s, v AS t, CAST(15 - mask * (eid % 2) AS BIGINT) AS mask FROM (SELECT min(eid) AS eid, u, v, min(mask) AS mask FROM g GROUP BY u, v) x"
 
 
 @register("q_directed_web", _search(G.for_duckdb(G.web("duckdb")), _WEB_BATCH, directed=True))

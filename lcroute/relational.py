@@ -109,12 +109,12 @@ def _(g):
     return g.join(F.broadcast(bands), (F.col("w") >= F.col("low")) & (F.col("w") < F.col("high"))).select("eid", "i")
 
 
-@add("join_asof_next_event", "SELECT a.event_id, min(b.event_id) AS next_id FROM events a JOIN events b ON b.user_id = a.user_id + 1 AND b.event_id > a.event_id WHERE a.event_id % 50 = 0 GROUP BY a.event_id")
+@add("join_asof_next_event", "SELECT a.event_id, min(b.event_id) AS next_id FROM events a JOIN events b ON b.user_id = a.user_id + 1 AND b.event_id > a.event_id GROUP BY a.event_id")
 def _(spark, sf_dir):
     """As-of join by one sort: the first later event of the next user, by a window over the
     union of both sides, without a range join."""
     e = _read(spark, sf_dir, "events")
-    asks = e.where("event_id % 50 = 0").select((F.col("user_id") + 1).alias("usr"), "event_id", F.lit(1).alias("ask"))
+    asks = e.select((F.col("user_id") + 1).alias("usr"), "event_id", F.lit(1).alias("ask"))
     both = e.select(F.col("user_id").alias("usr"), "event_id", F.lit(0).alias("ask")).union(asks)
     ahead = Window.partitionBy("usr").orderBy("event_id").rowsBetween(1, Window.unboundedFollowing)
     found = both.withColumn("next_id", F.first(F.when(F.col("ask") == 0, F.col("event_id")), ignorenulls=True).over(ahead))

@@ -1,6 +1,7 @@
 """Registered queries read their whole tables: results against brute force in Python."""
 
-from lcroute import queries as core
+from lcroute import queries as core, relational
+from lcroute.sources import graphs as G
 
 from conftest import SF
 
@@ -26,3 +27,25 @@ def test_frontier_queries_read_every_order(spark):
     least = lambda f, allowed: min((d for m, d in f if m & ~allowed == 0), default=None)
     assert set(got("q_frontier_lookup")) == {(k, a, least(f, a)) for k, f in kept.items() for a in range(0, 64, 9)}
     assert set(got("q_frontier_sql_functions")) == {(k, len(f), least(f, 30)) for k, f in kept.items()}
+
+
+def test_every_event_asks_for_the_next_one(spark):
+    rows = [tuple(r) for r in spark.read.parquet(f"{SF}/events.parquet").select("event_id", "user_id").collect()]
+    later = lambda e, u: min((x for x, y in rows if y == u + 1 and x > e), default=None)
+    want = {(e, later(e, u)) for e, u in rows}
+    got = relational.QUERIES["join_asof_next_event"](spark, SF).collect()
+    assert {tuple(r) for r in got} == {w for w in want if w[1] is not None} and len(got) == len({e for e, n in want if n is not None})
+
+
+def test_every_linked_pair_of_the_web_is_asked(spark):
+    links: dict = {}
+    for r in core._graph(spark, SF, "web", G.web()).collect():
+        links.setdefault((r.u, r.v), []).append(r)
+    # Links go from pages to targets only, so a route is one link.
+    want = []
+    for qid, pair in enumerate(sorted(links), 1):
+        own = links[pair]
+        allowed = 15 - min(r["mask"] for r in own) * (min(r.eid for r in own) % 2)
+        want.append((qid, min((r.w for r in own if r["mask"] & ~allowed == 0), default=None)))
+    got = core.QUERIES["q_directed_web"](spark, SF).select("qid", "dist").collect()
+    assert sorted(tuple(r) for r in got) == want
