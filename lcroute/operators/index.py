@@ -14,6 +14,8 @@ from lcroute.plans import intask
 from lcroute.session import materialize, ship_package
 
 ROWS = "component long, subtree long, v long, u long, dir int, mask long, dist long, via long, m1 long, m2 long, eid long, done boolean"
+#: Tasks among which the searches of one component are dealt.
+SEARCH_PARTS = 32
 _COLUMNS = [c.split()[0] for c in ROWS.split(", ")]
 
 
@@ -171,7 +173,8 @@ def build_levels(edges: DataFrame, bags: DataFrame, level: str = "level", sequen
 
 
 def by_definition(edges: DataFrame, bags: DataFrame, masks: list[int], directed: bool = False) -> DataFrame:
-    """The strawman: a label-filtered search per bag vertex and mask, then a prune."""
+    """The strawman: a label-filtered search per bag vertex and mask, then a prune. The
+    vertices are dealt to SEARCH_PARTS tasks, each with the edges of its component."""
     ship_package(edges.sparkSession)
 
     def run(key, tree_rows, edge_rows):
@@ -179,17 +182,20 @@ def by_definition(edges: DataFrame, bags: DataFrame, masks: list[int], directed:
         back = intask.arcs_of([(e, b, a, w, m) for e, a, b, w, m in zip(*(edge_rows[c].tolist() for c in ("eid", "u", "v", "w", "mask")))], directed)
         f: dict = {}
         for v, bag in zip(tree_rows["v"], tree_rows["bag"]):
-            for mask in masks:
+            ends = [int(u) for u in bag[1:]]
+            for mask in masks if ends else ():
                 for way, graph in ((0, arcs), (1, back)) if directed else ((0, arcs),):
-                    far = intask.dijkstra(graph, int(v), mask)[0]
-                    for u in bag[1:]:
-                        if int(u) in far:
-                            f.setdefault((int(v), int(u), way), []).append((far[int(u)], mask, 0, 0, 0, 0))
+                    far = intask.dijkstra(graph, int(v), mask, ends=ends)[0]
+                    for u in ends:
+                        if u in far:
+                            f.setdefault((int(v), u, way), []).append((far[u], mask, 0, 0, 0, 0))
         rows = [(v, u, way, m, d) for (v, u, way), e in f.items() for d, m, *_ in intask.prune(e)]
         return pd.DataFrame(rows, columns=["v", "u", "dir", "mask", "dist"])
 
     placed = edges.join(bags.select(F.col("v").alias("u"), F.col("component").alias("part")), "u")
-    return bags.groupBy("component").cogroup(placed.groupBy("part")).applyInPandas(run, "v long, u long, dir int, mask long, dist long")
+    placed = placed.withColumn("deal", F.explode(F.sequence(F.lit(0), F.lit(SEARCH_PARTS - 1))))
+    dealt = bags.withColumn("deal", F.pmod(F.xxhash64("v"), F.lit(SEARCH_PARTS)).cast("int"))
+    return dealt.groupBy("component", "deal").cogroup(placed.groupBy("part", "deal")).applyInPandas(run, "v long, u long, dir int, mask long, dist long")
 
 
 def frontier_stats(ftree: DataFrame) -> DataFrame:

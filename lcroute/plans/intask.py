@@ -219,9 +219,10 @@ def completes(vertices, up, f: dict, directed: bool = False, work: dict | None =
                         f[b, a] = mirrored(f[a, b])
 
 
-def dijkstra(arcs: dict, s: int, mask: int, t: int | None = None) -> tuple[dict, int]:
-    """Label-filtered search: settled distances and how many vertices were settled."""
-    best, heap, settled = {s: 0}, [(0, s)], {}
+def dijkstra(arcs: dict, s: int, mask: int, t: int | None = None, ends=()) -> tuple[dict, int]:
+    """Label-filtered search: settled distances and how many vertices were settled. It ends
+    at t, or once all of the ends are settled."""
+    best, heap, settled, left = {s: 0}, [(0, s)], {}, set(ends)
     while heap:
         d, v = heapq.heappop(heap)
         if v in settled:
@@ -229,6 +230,10 @@ def dijkstra(arcs: dict, s: int, mask: int, t: int | None = None) -> tuple[dict,
         settled[v] = d
         if v == t:
             break
+        if v in left:
+            left.remove(v)
+            if not left:
+                break
         for u, w, m in arcs.get(v, ()):
             if m & ~mask == 0 and u not in settled and d + w < best.get(u, 1 << 62):
                 best[u] = d + w

@@ -238,36 +238,22 @@ def q_per_mask(spark, sf_dir):
     return B.query_per_mask(built, batch(spark, sf_dir, masks=_COARSE))
 
 
-_BACKBONE = f"SELECT * FROM ({_GEO}) x WHERE u < {W.CUSTOMERS} AND v < {W.CUSTOMERS}"
-_BATCH_BACKBONE = W.batch_sql(N, W.SUPPLIERS, "supplier", (31, 30, 29, 28, 24), "duckdb")
-
-
-def _backbone(spark, sf_dir):
-    return geo(spark, sf_dir).where((F.col("u") < W.CUSTOMERS) & (F.col("v") < W.CUSTOMERS))
-
-
-def _backbone_batch(spark, sf_dir):
-    return W.batch(spark, _read(spark, sf_dir, "supplier"), N, W.SUPPLIERS, (31, 30, 29, 28, 24))
-
-
-@register("q_tree_levels", _search(_BACKBONE, _BATCH_BACKBONE))
+@register("q_tree_levels", _ONLINE)
 def q_tree_levels(spark, sf_dir):
-    """The level-parallel builder on the roads between places and suppliers."""
-    e = _backbone(spark, sf_dir)
-    bags = D.decompose(e)
-    return Q.query_tree(I.build_levels(e, bags), bags, _backbone_batch(spark, sf_dir))
+    """The level-parallel builder."""
+    bags = D.decompose(geo(spark, sf_dir))
+    return Q.query_tree(I.build_levels(geo(spark, sf_dir), bags), bags, batch(spark, sf_dir))
 
 
-@register("q_online_relaxation", _search(_BACKBONE, _BATCH_BACKBONE))
+@register("q_online_relaxation", _ONLINE)
 def q_online_relaxation(spark, sf_dir):
-    return B.online_frontier(_backbone(spark, sf_dir), _backbone_batch(spark, sf_dir))
+    return B.online_frontier(geo(spark, sf_dir), batch(spark, sf_dir))
 
 
-@register("q_tree_definition", _search(_BACKBONE, _BATCH_BACKBONE))
+@register("q_tree_definition", _ONLINE)
 def q_tree_definition(spark, sf_dir):
-    e = _backbone(spark, sf_dir)
-    bags = D.decompose(e)
-    return Q.query_tree(I.by_definition(e, bags, list(range(1, 32))), bags, _backbone_batch(spark, sf_dir))
+    bags = D.decompose(geo(spark, sf_dir))
+    return Q.query_tree(I.by_definition(geo(spark, sf_dir), bags, list(range(1, 1024))), bags, batch(spark, sf_dir))
 
 
 _EVT_BATCH = "SELECT CAST(k AS BIGINT) AS qid, CAST(lo + (k * 37) % 50 AS BIGINT) AS s, CAST(lo + (hi - lo) // 2 + (k * 911) % ((hi - lo) // 2) AS BIGINT) AS t, CAST(CASE k % 3 WHEN 0 THEN 31 WHEN 1 THEN 30 ELSE 27 END AS BIGINT) AS mask FROM (SELECT range AS k FROM range(20)) r, (SELECT min(event_id) AS lo, max(event_id) AS hi FROM events) c"

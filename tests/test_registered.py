@@ -1,6 +1,7 @@
 """Registered queries read their whole tables: results against brute force in Python."""
 
-from lcroute import queries as core, relational
+from lcroute import queries as core, relational, workloads as W
+from lcroute.plans import intask
 from lcroute.sources import graphs as G
 
 from conftest import SF
@@ -49,3 +50,12 @@ def test_every_linked_pair_of_the_web_is_asked(spark):
         want.append((qid, min((r.w for r in own if r["mask"] & ~allowed == 0), default=None)))
     got = core.QUERIES["q_directed_web"](spark, SF).select("qid", "dist").collect()
     assert sorted(tuple(r) for r in got) == want
+
+
+def test_searches_and_definition_meet_the_customers(spark):
+    arcs = intask.arcs_of([(r.eid, r.u, r.v, r.w, r["mask"]) for r in core.geo(spark, SF).collect()])
+    asked = core.batch(spark, SF).collect()
+    want = {(r.qid, intask.dijkstra(arcs, r.s, r["mask"])[0].get(r.t)) for r in asked}
+    assert all(r.s > W.CUSTOMERS and r.t > W.CUSTOMERS for r in asked)
+    for name in ("q_online_relaxation", "q_tree_definition"):
+        assert {tuple(r) for r in core.QUERIES[name](spark, SF).select("qid", "dist").collect()} == want
