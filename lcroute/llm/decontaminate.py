@@ -9,9 +9,11 @@ from pyspark.sql import DataFrame, functions as F
 from lcroute.llm import bytetext
 
 SEED_WORDS = 5
-#: A gram of an item is a seed unless far more documents hold it than the item's usual gram.
+#: A gram of an item is a seed unless far more documents hold it than the usual gram of the
+#: item and of every run of RARE_RUN grams (fewer where a shorter stretch can score) around it.
 RARE_COUNT = 10
 RARE_FACTOR = 4
+RARE_RUN = 32
 MATCH, MISMATCH, GAP = 2, -1, -1
 LEAST_SCORE = 0.4
 LEAST_WORDS = 8
@@ -50,13 +52,29 @@ class Block:
         return at[same], which[same]
 
     def keep_rare(self, counts: np.ndarray) -> None:
-        """Drop from the index what is common by the number of documents of each gram."""
+        """Drop from the index what is common by the number of documents of each gram. At
+        least half of the grams of every run stay, so a stretch that is long enough to score
+        keeps seeds however many documents hold it."""
         per_post = np.repeat(counts, np.diff(self.ends))
-        usual = np.array([np.median(per_post[self.item == i]) if (self.item == i).any() else 0 for i in range(len(self.ids))])
-        rare = per_post <= np.maximum(RARE_COUNT, RARE_FACTOR * usual[self.item])
+        order = np.lexsort((self.position, self.item))
+        rare = np.zeros(len(per_post), dtype=bool)
+        for own in np.split(order, np.flatnonzero(np.diff(self.item[order])) + 1) if len(order) else ():
+            n = per_post[own]
+            least = least_score(len(self.words[self.item[own[0]]]))
+            size = min(len(n), RARE_RUN, max(1, int(-(-least // MATCH)) - SEED_WORDS + 1))
+            runs = np.lib.stride_tricks.sliding_window_view(n, size)
+            usual = np.concatenate([np.median(runs[i : i + 65536], axis=1) for i in range(0, len(runs), 65536)])
+            # A gram lies in up to size runs; the most common of them decides.
+            around = np.lib.stride_tricks.sliding_window_view(np.pad(usual, size - 1), size).max(axis=1)
+            rare[own] = n <= np.maximum(RARE_COUNT, RARE_FACTOR * np.maximum(around, np.median(n)))
         self.index(np.repeat(self.grams, np.diff(self.ends))[rare], self.item[rare], self.position[rare])
 
 
+def least_score(words: int) -> float:
+    """The least alignment score that counts, of an item of so many words."""
+    return max(LEAST_SCORE * MATCH * words, MATCH * min(LEAST_WORDS, words))
+
+
 def align(passage: np.ndarray, item: np.ndarray) -> tuple[int, int]:
     """Best local alignment of two word sequences: its score and the passage word where the
     alignment ends. Rows are vectors; a run of gaps along a row is a running maximum."""
@@ -108,8 +126,7 @@ def matches(block: Block, raw: np.ndarray, offsets: np.ndarray) -> list[tuple[in
         score, end = align(own[low : int(begin[b - 1]) + len(words) + int(slack[a])], words)
         if score > best.get((t, i), (0, 0))[0]:
             best[(t, i)] = (score, low + end)
-    least = lambda w: max(LEAST_SCORE * MATCH * len(w), MATCH * min(LEAST_WORDS, len(w)))
-    return [(t, int(block.ids[i]), s / (MATCH * len(block.words[i])), e) for (t, i), (s, e) in sorted(best.items()) if s >= least(block.words[i])]
+    return [(t, int(block.ids[i]), s / (MATCH * len(block.words[i])), e) for (t, i), (s, e) in sorted(best.items()) if s >= least_score(len(block.words[i]))]
 
 
 def _blocks(docs: DataFrame, benchmark: DataFrame) -> list[Block]:
