@@ -98,6 +98,18 @@ def timed(run) -> tuple[float, object]:
     return time.perf_counter() - start, result
 
 
+def timed_build(build) -> tuple[float, DataFrame]:
+    """(seconds, index) of a builder whose rows are all forced and held in storage."""
+    from lcroute.session import materialize
+
+    return timed(lambda: materialize(build(), "timed-build"))
+
+
+def speedup(baseline: float, ours: float) -> float:
+    """How many times less time ours takes than the baseline."""
+    return baseline / ours
+
+
 def timed_queries(methods: dict, groups: DataFrame, group: str) -> list[tuple]:
     """[(group, method, seconds per query)]: each method forced over each group's batch."""
     out = []
