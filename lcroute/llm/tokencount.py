@@ -14,10 +14,12 @@ BATCH_BYTES = 1 << 20
 CHUNK_CHARS = 1 << 14
 _LOADED: dict = {}
 
-#: A piece vocabulary whose pieces hold the space mark only in front can be cut at a space
-#: after another character: the mark that the encoder puts before every text stands for
-#: the space that the cut drops.
-_PIECE_CUT = re.compile(r"(?<=[^ ]) ")
+#: Where a text can be cut, between letters or digits of any script around one space. A
+#: vocabulary whose pieces hold the space mark in front only has no token across it. If the
+#: encoder puts a mark before every text, that one stands for the space, which the cut drops.
+_MARK = "▁"
+_PIECE_CUT = re.compile(r"(?<=[^\W_]) (?=[^\W_])")
+_PIECE_CUT_KEEPING = re.compile(r"(?<=[^\W_])(?= [^\W_])")
 #: The patterns of the byte-level vocabularies never join a word to a space behind it.
 _BYTE_CUT = re.compile(r"(?<=[A-Za-z])(?= [A-Za-z])")
 
@@ -31,9 +33,10 @@ def _encoder(name: str, data: bytes):
 
         model = sentencepiece.SentencePieceProcessor(model_proto=data)
         pieces = (model.id_to_piece(i) for i in range(model.get_piece_size()))
-        safe = all("▁" not in p.lstrip("▁") for p in pieces)
+        safe = all(_MARK not in p.lstrip(_MARK) for p in pieces)
+        marked = model.encode("a", out_type=str)[0].startswith(_MARK)
         lengths = lambda texts: [len(x) for x in model.encode(texts, num_threads=1)]
-        cut = _PIECE_CUT if safe else None
+        cut = None if not safe else _PIECE_CUT if marked else _PIECE_CUT_KEEPING
     elif name.endswith(".json"):
         from tokenizers import Tokenizer
 
@@ -49,7 +52,8 @@ def _encoder(name: str, data: bytes):
 
 
 def chunks(text: str, cut: re.Pattern | None, size: int = CHUNK_CHARS) -> list[str]:
-    """Cut a long text at safe boundaries: the tokens of the pieces are the text's tokens."""
+    """Cut a long text at safe boundaries: the tokens of the pieces are the text's tokens. A
+    stretch without such a boundary stays whole."""
     if cut is None or len(text) <= size:
         return [text]
     out, at = [], 0
