@@ -78,7 +78,7 @@ def _tasks(df: DataFrame) -> int:
     """Tasks for writing rows: as many as the bytes of the tables below them ask for, and
     enough to keep all cores busy where those are few."""
     leaves = df._jdf.queryExecution().optimizedPlan().collectLeaves()
-    read = sum(int(leaves.apply(i).stats().sizeInBytes().toString()) for i in range(leaves.size()))
+    read = sum(int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size()))
     return max(TASKS_PER_CORE * df.sparkSession.sparkContext.defaultParallelism, min(-(-read // TASK_BYTES), 1 << 30))
 
 
