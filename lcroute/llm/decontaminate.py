@@ -4,9 +4,11 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401  (pa.compute)
 from pyspark.sql import DataFrame, functions as F
 
 from lcroute.llm import bytetext
+from lcroute.session import materialize
 
 SEED_WORDS = 5
 #: A gram of an item is a seed unless far more documents hold it than the usual gram of the
@@ -17,7 +19,8 @@ RARE_RUN = 32
 MATCH, MISMATCH, GAP = 2, -1, -1
 LEAST_SCORE = 0.4
 LEAST_WORDS = 8
-BLOCK_BYTES = 32 << 20
+#: Text of the benchmark that goes to every task at once; its index there takes about six times that.
+BLOCK_BYTES = 16 << 20
 _TABLE_BITS = 20
 
 
@@ -55,18 +58,32 @@ class Block:
         """Drop from the index what is common by the number of documents of each gram. At
         least half of the grams of every run stay, so a stretch that is long enough to score
         keeps seeds however many documents hold it."""
-        per_post = np.repeat(counts, np.diff(self.ends))
         order = np.lexsort((self.position, self.item))
-        rare = np.zeros(len(per_post), dtype=bool)
-        for own in np.split(order, np.flatnonzero(np.diff(self.item[order])) + 1) if len(order) else ():
-            n = per_post[own]
-            least = least_score(len(self.words[self.item[own[0]]]))
-            size = min(len(n), RARE_RUN, max(1, int(-(-least // MATCH)) - SEED_WORDS + 1))
-            runs = np.lib.stride_tricks.sliding_window_view(n, size)
-            usual = np.concatenate([np.median(runs[i : i + 65536], axis=1) for i in range(0, len(runs), 65536)])
-            # A gram lies in up to size runs; the most common of them decides.
-            around = np.lib.stride_tricks.sliding_window_view(np.pad(usual, size - 1), size).max(axis=1)
-            rare[own] = n <= np.maximum(RARE_COUNT, RARE_FACTOR * np.maximum(around, np.median(n)))
+        n, item = np.repeat(counts, np.diff(self.ends))[order], self.item[order]
+        number, first, own = np.unique(item, return_index=True, return_counts=True)
+        length = np.array([len(w) for w in self.words], dtype=np.int64)[number]
+        least = np.array([least_score(w) for w in length.tolist()])
+        size = np.minimum(np.minimum(own, RARE_RUN), np.maximum(1, np.ceil(least / MATCH).astype(np.int64) - SEED_WORDS + 1))
+        within = n[np.lexsort((n, item))]
+        middle = (within[first + (own - 1) // 2] + within[first + own // 2]) / 2
+        allowed = np.repeat(middle, own)
+        # Items with runs of one size go together; windows across two items don't count.
+        for width in np.unique(size):
+            at = np.flatnonzero(np.repeat(size == width, own))
+            some, runs = item[at], len(at) - width + 1
+            usual = np.zeros(runs)
+            for low in range(0, runs, 65536):
+                part = slice(low, min(low + 65536, runs) + width - 1)
+                usual[low : low + 65536] = np.median(np.lib.stride_tricks.sliding_window_view(n[at[part]], width), axis=1)
+            usual[some[:runs] != some[width - 1 :]] = 0
+            # A gram lies in up to width runs; the most common of them decides.
+            padded = np.pad(usual, width - 1)
+            around = padded[: len(at)].copy()
+            for shift in range(1, width):
+                np.maximum(around, padded[shift : shift + len(at)], out=around)
+            allowed[at] = np.maximum(allowed[at], around)
+        rare = np.zeros(len(n), dtype=bool)
+        rare[order] = n <= np.maximum(RARE_COUNT, RARE_FACTOR * allowed)
         self.index(np.repeat(self.grams, np.diff(self.ends))[rare], self.item[rare], self.position[rare])
 
 
@@ -129,14 +146,19 @@ def matches(block: Block, raw: np.ndarray, offsets: np.ndarray) -> list[tuple[in
     return [(t, int(block.ids[i]), s / (MATCH * len(block.words[i])), e) for (t, i), (s, e) in sorted(best.items()) if s >= least_score(len(block.words[i]))]
 
 
-def _blocks(docs: DataFrame, benchmark: DataFrame) -> list[Block]:
-    """The benchmark in parts of about BLOCK_BYTES of text, each with its rare seeds."""
+def _parts(benchmark: DataFrame) -> tuple[DataFrame, int]:
+    """The usable items with the part that each belongs to, and the number of parts of about
+    BLOCK_BYTES of text."""
     items = benchmark.where("item_id is not null and text is not null").select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text"))
     size = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     parts = -(-size // BLOCK_BYTES)
-    out = []
+    return items.withColumn("part", F.pmod(F.xxhash64("item_id", "text"), F.lit(max(1, parts)))), parts
+
+
+def _blocks(docs: DataFrame, items: DataFrame, parts: int):
+    """The benchmark part by part, each with its rare seeds; the driver holds one of them."""
     for p in range(parts):
-        rows = items.where(F.pmod(F.xxhash64("item_id"), F.lit(parts)) == p).collect()
+        rows = items.where(F.col("part") == p).collect()
         block = Block(sorted((r.item_id, r.text) for r in rows))
 
         def count(batches, block=block):
@@ -156,8 +178,7 @@ def _blocks(docs: DataFrame, benchmark: DataFrame) -> list[Block]:
         for r in found:
             counts[r.gram] = r.n
         block.keep_rare(counts)
-        out.append(block)
-    return out
+        yield block
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
@@ -168,16 +189,19 @@ def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     counts over all documents) and then a local alignment of at least LEAST_SCORE of the
     item's own score and LEAST_WORDS words. end_word is the document's word where it ends.
 
-    The benchmark is matched in blocks of bounded size, each against all documents, however
-    large it is; documents are never shuffled. Null or empty texts of either side match
-    nothing; items of fewer than five words match only a document with just those words;
-    repeated items or documents give a row each; rows with a null doc_id keep it; rows with a
-    null item_id are ignored, as are other columns.
+    A benchmark of up to BLOCK_BYTES goes to every task and takes two scans of the documents,
+    which are never shuffled; a larger one is matched in blocks of that size, one after the
+    other, each with its two scans and its found pairs written. Null or empty texts of either
+    side match nothing; items of fewer than five words match only a document with just those
+    words; repeated items or documents give a row each; rows with a null doc_id keep it; rows
+    with a null item_id are ignored, as are other columns. A task holds one text, its words
+    and grams at a time (about 60 bytes a word), or a MB of short ones.
     """
     source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     schema = "doc_id long, item_id long, score double, end_word long"
     result = source.where("false").select("doc_id", F.lit(0).cast("long").alias("item_id"), F.lit(0.0).alias("score"), F.lit(0).cast("long").alias("end_word"))
-    for block in _blocks(docs, benchmark):
+    items, parts = _parts(benchmark)
+    for block in _blocks(docs, items, parts):
 
         def find(batches, block=block):
             for batch in batches:
@@ -187,21 +211,41 @@ def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
                         text, item, score, end = zip(*found)
                         yield pa.RecordBatch.from_arrays([piece.column("doc_id").take(pa.array(text)), pa.array(item, pa.int64()), pa.array(score), pa.array(end, pa.int64())], names=["doc_id", "item_id", "score", "end_word"])
 
-        result = result.union(source.mapInArrow(find, schema))
+        pairs = source.mapInArrow(find, schema)
+        result = result.union(pairs if parts == 1 else materialize(pairs, "leaks"))
     return result
 
 
 def keep_uncontaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """The documents that hold no benchmark item, with all their columns."""
-    kept = docs
-    for block in _blocks(docs, benchmark):
+    """The documents that hold no benchmark item, with all their columns. With a benchmark of
+    several blocks the digests of the leaking texts are gathered block by block and the
+    documents are filtered by them at the end."""
+    items, parts = _parts(benchmark)
+    leaks = None
+    for block in _blocks(docs, items, parts):
+
+        def leaking(piece, block=block):
+            mask = np.zeros(piece.num_rows, dtype=bool)
+            mask[[t for t, *_ in matches(block, *bytetext.column_bytes(piece.column("text")))]] = True
+            return pa.array(mask)
+
+        if parts == 1:
 
-        def keep(batches, block=block):
+            def keep(batches):
+                for batch in batches:
+                    for piece in bytetext.slices(batch, "text"):
+                        yield piece.filter(pa.compute.invert(leaking(piece)))
+
+            return docs.mapInArrow(keep, docs.schema)
+
+        def digests(batches, leaking=leaking):
             for batch in batches:
                 for piece in bytetext.slices(batch, "text"):
-                    mask = np.ones(piece.num_rows, dtype=bool)
-                    mask[[t for t, *_ in matches(block, *bytetext.column_bytes(piece.column("text")))]] = False
-                    yield piece.filter(pa.array(mask))
-
-        kept = kept.mapInArrow(keep, docs.schema)
-    return kept
+                    yield piece.filter(leaking(piece)).select(["digest"])
+
+        found = docs.select(F.col("text").cast("string").alias("text")).withColumn("digest", F.md5("text")).mapInArrow(digests, "digest string")
+        found = materialize(found.distinct(), "leaks")
+        leaks = found if leaks is None else leaks.union(found)
+    if leaks is None:
+        return docs
+    return docs.join(leaks.distinct(), F.md5(docs["text"].cast("string")) == leaks["digest"], "left_anti")
