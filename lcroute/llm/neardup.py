@@ -15,8 +15,8 @@ How the work stays linear in practice:
 * Each list is led by its member with the most shared values. Lists with the same leader
   merge, and so do groups whose leader is listed under a higher one: a family of copies is
   one group or few instead of one group per value.
-* A group beyond BLOCK members is cut into blocks by size class, and pairs of blocks are
-  separate units of work. Blocks whose sizes rule out a link never meet.
+* A group beyond BLOCK members or BLOCK_SHINGLES is cut into blocks by size class, and pairs
+  of blocks are separate units of work. Blocks whose sizes rule out a link never meet.
 * A unit emits a spanning forest of its verified links, not the pairs.
 """
 
@@ -40,6 +40,8 @@ MIN_SHARED = 16
 BLOCK = 64
 BLOCKS = 12
 LARGEST_BLOCK = 1024
+#: Shingles of a block, as expected: a unit of two blocks holds twice that at 8 bytes each.
+BLOCK_SHINGLES = 1 << 20
 BROADCAST_IDS = 1_000_000
 _PAD = np.uint64(0xFFFFFFFFFFFFFFFF)
 
@@ -150,7 +152,7 @@ def _verify(batches):
         if unit.num_rows < 2:
             continue
         reps = unit.column("rep").to_numpy()
-        sets = [np.frombuffer(x, dtype=np.uint64) for x in unit.column("hashes").to_pylist()]
+        sets = [np.frombuffer(x.as_buffer(), dtype=np.uint64) for x in unit.column("hashes")]
         sizes = np.array([len(s) for s in sets])
         both = _shared_counts(sets)
         linked = _comparable(sizes) & (100 * both >= 75 * (np.add.outer(sizes, sizes) - both))
@@ -206,21 +208,17 @@ def _units(members: DataFrame) -> DataFrame:
     blocks and each pair of blocks of the same or neighbouring size class is one."""
     step = math.log(4 / 3)
     members = members.withColumn("class", F.floor(F.log(F.col("n_shingles").cast("double")) / step))
-    cells = members.groupBy("leader", "class").agg(F.count("*").alias("c"))
+    cells = members.groupBy("leader", "class").agg(F.count("*").alias("c"), F.sum("n_shingles").alias("s"))
+    by_rows = F.ceil(F.col("c") / F.greatest(F.lit(BLOCK), F.least(F.lit(LARGEST_BLOCK), F.ceil(F.col("c") / BLOCKS))))
+    by_size = F.least(F.col("c"), F.ceil(F.col("s") / BLOCK_SHINGLES))
     layout = (
         cells.groupBy("leader")
         .agg(
             F.sum("c").alias("all"),
-            F.map_from_entries(
-                F.collect_list(
-                    F.struct(
-                        "class",
-                        F.ceil(F.col("c") / F.greatest(F.lit(BLOCK), F.least(F.lit(LARGEST_BLOCK), F.ceil(F.col("c") / BLOCKS)))).alias("n"),
-                    )
-                )
-            ).alias("blocks"),
+            F.sum("s").alias("shingles"),
+            F.map_from_entries(F.collect_list(F.struct("class", F.greatest(by_rows, by_size).alias("n")))).alias("blocks"),
         )
-        .where((F.col("all") > 2 * BLOCK))
+        .where((F.col("all") > 2 * BLOCK) | (F.col("shingles") > 2 * BLOCK_SHINGLES))
         .select("leader", "blocks")
     )
     layout = materialize(layout, "layout")
@@ -250,7 +248,8 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     Null or empty texts have no shingles, are linked with nothing and kept. Rows that repeat
     a doc_id are judged each by its own text. A null doc_id can't name a
     component: it takes no part, component_id is null and kept false. Long texts are
-    read whole. Other columns of the input are ignored; an empty table gives no rows.
+    read whole; a task holds one text with about 40 bytes a word at a time, or a MB of short
+    ones. Other columns of the input are ignored; an empty table gives no rows.
     """
     source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     sketches = materialize(source.mapInArrow(_sketch, "doc_id long, n_shingles long, print binary, sketch array<long>"), "sketches")
