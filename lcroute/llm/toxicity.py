@@ -13,10 +13,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from lcroute.llm import bytetext
+from lcroute.session import discard, materialize, ship_package
 
 #: (category, condition on the labels) in the order of the chain; the last one decides.
 CATEGORIES = (("low_quality", "quality = 0"), ("toxic", "toxic = 1"))
 SAMPLE_ROWS = 4000
+#: Bytes of all training texts that the driver takes.
+SAMPLE_BYTES = 64 << 20
 FOLDS = 3
 BITS = 17
 BEGINNINGS = (4, 5, 6, 7, 8)
@@ -144,27 +147,39 @@ class Chain:
         return p
 
 
-def learn(docs: DataFrame, labels: DataFrame, categories=CATEGORIES, sample_rows: int = SAMPLE_ROWS) -> Chain:
-    """Fit the chain on at most sample_rows labelled documents, chosen by a hash of doc_id."""
-    marks = labels.where(F.col("doc_id").isNotNull()).groupBy("doc_id").agg(*[F.max(F.expr(c).cast("int")).alias(f"category_{i}") for i, (_, c) in enumerate(categories)])
+def learn(docs: DataFrame, labels: DataFrame, categories=CATEGORIES, sample_rows: int = SAMPLE_ROWS, sample_bytes: int = SAMPLE_BYTES) -> Chain:
+    """Fit the chain on at most sample_rows labelled documents, the first by a hash of doc_id
+    whose texts make up at most sample_bytes. Of labels that disagree on a doc_id the positive
+    one holds, of rows that repeat a doc_id the least text, so reruns agree."""
+    marks = labels.where(F.col("doc_id").isNotNull()).groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(*[F.max(F.expr(c).cast("int")).alias(f"category_{i}") for i, (_, c) in enumerate(categories)])
     names = [f"category_{i}" for i in range(len(categories))]
-    chosen = marks.dropna(subset=names).orderBy(F.xxhash64(F.lit("toxicity"), "doc_id"), "doc_id").limit(sample_rows)
-    source = docs.select("doc_id", "text").where("text is not null")
-    rows = source.join(F.broadcast(chosen), "doc_id").limit(4 * sample_rows).collect()
-    rows = sorted(rows, key=lambda r: (r.doc_id, r.text))[: 2 * sample_rows]
+    place = F.xxhash64(F.lit("toxicity"), "doc_id")
+    chosen = marks.dropna(subset=names).withColumn("place", place).orderBy("place", "doc_id").limit(sample_rows)
+    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where(F.col("text").isNotNull() & (F.octet_length("text") <= sample_bytes))
+    texts = materialize(source.join(F.broadcast(chosen), "doc_id").groupBy("doc_id", "place", *names).agg(F.min("text").alias("text")), "labelled")
+    room, out = sample_bytes, []
+    for r in texts.select("doc_id", F.octet_length("text").alias("size")).orderBy("place", "doc_id").collect():
+        if r["size"] <= room:
+            room -= r["size"]
+        else:
+            out.append(r["doc_id"])
+    rows = texts.where(~F.col("doc_id").isin(out)).orderBy("doc_id").collect()
+    discard(texts)
     truth = np.array([[r[n] for n in names] for r in rows], dtype=int).reshape(len(rows), len(names))
-    ids = np.array([r.doc_id for r in rows], dtype=np.int64)
-    return Chain.fit([r.text for r in rows], truth, (bytetext.mix(ids.view(np.uint64)) % np.uint64(FOLDS)).astype(int))
+    numbers = np.array([r.doc_id for r in rows], dtype=np.int64)
+    return Chain.fit([r.text for r in rows], truth, (bytetext.mix(numbers.view(np.uint64)) % np.uint64(FOLDS)).astype(int))
 
 
 def judge(docs: DataFrame, chain: Chain, threshold: float = THRESHOLD) -> DataFrame:
     """doc_id, p_<category> for each category in the chain's order, and toxic: whether the
     last probability reaches the threshold.
 
-    Null and empty texts have no words: their probabilities follow from the models' biases,
+    A task holds the words of one text at a time (about 100 bytes a word), or of a MB of
+    short ones. Null and empty texts have no words: their probabilities follow from the models' biases,
     toxic is false. Texts are read whole; null doc_ids and repeated rows pass through, one
     row each; other columns are ignored.
     """
+    ship_package(docs.sparkSession)
     names = [f"p_{name}" for name, _ in CATEGORIES[: len(chain.models)]]
 
     def score(batches):
@@ -186,6 +201,7 @@ def decide(chain: Chain, texts: pa.Array, threshold: float = THRESHOLD) -> tuple
 
 def keep_clean(docs: DataFrame, chain: Chain, threshold: float = THRESHOLD) -> DataFrame:
     """The documents that the chain doesn't call toxic, with all their columns."""
+    ship_package(docs.sparkSession)
 
     def keep(batches):
         for batch in batches:
