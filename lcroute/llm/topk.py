@@ -14,7 +14,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window, functions as F
 
-from lcroute.session import discard, materialize
+from lcroute.session import discard, materialize, ship_package
 
 PIVOTS = 32
 RINGS = 8
@@ -150,6 +150,7 @@ def search(vectors: DataFrame, is_query, k: int = 10, scale: int = 1024) -> Data
     Components beyond 64 bits after scaling are clipped to them, and so are scores. Empty
     tables give no rows; other columns are ignored.
     """
+    ship_package(vectors.sparkSession)
     spark = vectors.sparkSession
     rows = materialize(prepared(vectors, scale), "vectors")
     lengths = rows.groupBy(F.size("v").alias("n")).count().orderBy(F.desc("count"), F.desc("n")).limit(2).collect()

@@ -11,7 +11,7 @@ import pyarrow as pa
 import pyarrow.fs
 from pyspark.sql import DataFrame, functions as F
 
-from lcroute.session import discard, materialize, scratch_path
+from lcroute.session import discard, materialize, scratch_path, ship_package
 
 LEAST_BYTES = 1000
 ROLL_BYTES = 64 << 20
@@ -134,6 +134,7 @@ def write_archives(pages: DataFrame, target: str, least: int = LEAST_BYTES, roll
     page_ids sort first and are never referred to; a null or empty url gives a URN; an empty
     table gives an empty manifest; other columns are ignored.
     """
+    ship_package(pages.sparkSession)
     spark = pages.sparkSession
     shards = shards or int(spark.conf.get("spark.sql.shuffle.partitions"))
     source = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.col("html").cast("string").alias("html"))
