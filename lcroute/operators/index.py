@@ -28,15 +28,26 @@ def _flatten(component, subtree, f: dict, pairs, done: bool, directed: bool) ->
 
 
 def _gather(rows: pd.DataFrame, directed: bool) -> dict:
-    """Frontiers from exploded rows, both directions of each pair."""
+    """Frontiers from exploded rows: each pair once in the way it is stored, of directed
+    graphs both of its ways."""
     f: dict = {}
     for v, u, way, m, d, via, m1, m2, eid in zip(*(rows[c].tolist() for c in ("v", "u", "dir", "mask", "dist", "via", "m1", "m2", "eid"))):
         f.setdefault((v, u) if way == 0 else (u, v), []).append((d, m, via, m1, m2, eid))
-    f = {k: intask.prune(e) for k, e in f.items()}
-    if not directed:
-        for (a, b), e in list(f.items()):
-            f[b, a] = intask.prune(intask.mirrored(e) + f[b, a]) if (b, a) in f else intask.mirrored(e)
-    return f
+    return {k: intask.prune(e) for k, e in f.items()}
+
+
+def _up(order, up, f: dict, directed: bool) -> None:
+    if directed:
+        intask.partials(order, up, f)
+    else:
+        intask.rise(order, up, f)
+
+
+def _down(order, up, f: dict, directed: bool) -> None:
+    if directed:
+        intask.completes(reversed(order), up, f, directed)
+    else:
+        intask.sink(reversed(order), up, f)
 
 
 def seed_frontiers(edges: DataFrame) -> DataFrame:
@@ -87,22 +98,24 @@ def build(edges: DataFrame, bags: DataFrame, directed: bool = False) -> DataFram
         order, up = shape(tree_rows)
         f = _gather(edge_rows, directed)
         own = set(order)
-        intask.partials(order, up, f)
+        _up(order, up, f, directed)
         rows = _flatten(int(key[0]), int(key[1]), f, [(v, u) for v in order for u in up[v]], False, directed)
-        outside = sorted({tuple(sorted(k)) for k in f if k[0] not in own and k[1] not in own})
-        return pd.DataFrame(rows + _flatten(int(key[0]), -1, f, outside, False, directed), columns=_COLUMNS)
+        outside = [k for k in f if k[0] not in own and k[1] not in own]
+        if directed:  # both ways of a pair go together
+            outside = {tuple(sorted(k)) for k in outside}
+        return pd.DataFrame(rows + _flatten(int(key[0]), -1, f, sorted(outside), False, directed), columns=_COLUMNS)
 
     def core(key, tree_rows, rows):
         order, up = shape(tree_rows)
         f = _gather(rows, directed)
-        intask.partials(order, up, f)
-        intask.completes(reversed(order), up, f, directed)
+        _up(order, up, f, directed)
+        _down(order, up, f, directed)
         return pd.DataFrame(_flatten(int(key[0]), -1, f, [(v, u) for v in order for u in up[v]], True, directed), columns=_COLUMNS)
 
     def downward(key, tree_rows, rows):
         order, up = shape(tree_rows)
         f = _gather(rows, directed)
-        intask.completes(reversed(order), up, f, directed)
+        _down(order, up, f, directed)
         return pd.DataFrame(_flatten(int(key[0]), int(key[1]), f, [(v, u) for v in order for u in up[v]], True, directed), columns=_COLUMNS)
 
     at = ["component", "subtree"]

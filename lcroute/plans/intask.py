@@ -219,6 +219,68 @@ def completes(vertices, up, f: dict, directed: bool = False, work: dict | None =
                         f[b, a] = mirrored(f[a, b])
 
 
+def _collect(best: dict, x: list[Entry], y: list[Entry], via: int) -> bool:
+    """Put the joins of x and y among the best entries of each mask; whether any is new."""
+    fresh = False
+    for dx, mx, *_ in x:
+        for dy, my, *_ in y:
+            d, m = dx + dy, mx | my
+            e = best.get(m)
+            if e is None or d < e[0]:
+                best[m] = (d, m, via, mx, my, 0)
+                fresh = True
+    return fresh
+
+
+def _undominated(best: dict) -> list[Entry]:
+    """The frontier among entries of different masks. A subset of a mask is the smaller
+    number, so the order (dist, mask) puts what dominates first."""
+    if len(best) == 1:
+        return list(best.values())
+    kept: list[Entry] = []
+    masks: list[int] = []
+    for e in sorted(best.values()):
+        m = e[1]
+        for k in masks:
+            if k & ~m == 0:
+                break
+        else:
+            kept.append(e)
+            masks.append(m)
+    return kept
+
+
+def rise(vertices, up, f: dict) -> None:
+    """Bottom-up phase of an undirected graph. f has each pair once, its lower vertex first;
+    up lists are in elimination order, so pairs of neighbours come the same way round."""
+    for v in vertices:
+        near = [(u, f[v, u]) for u in up[v] if (v, u) in f]
+        for i, (a, x) in enumerate(near):
+            for b, y in near[i + 1 :]:
+                best = {e[1]: e for e in f.get((a, b), ())}
+                if _collect(best, x, y, v):
+                    f[a, b] = _undominated(best)
+
+
+def sink(vertices, up, f: dict) -> None:
+    """Top-down phase of an undirected graph, in reversed order, on pairs as in rise."""
+    none: list[Entry] = []
+    for v in vertices:
+        near = up[v]
+        own = [f.get((v, u), none) for u in near]
+        done = []
+        for i, u in enumerate(near):
+            best = {e[1]: e for e in own[i]}
+            fresh = False
+            for j, w in enumerate(near):
+                if i != j and own[j] and (between := f.get((w, u) if j < i else (u, w))):
+                    fresh |= _collect(best, own[j], between, w)
+            if fresh:
+                done.append((u, _undominated(best)))
+        for u, total in done:
+            f[v, u] = total
+
+
 def dijkstra(arcs: dict, s: int, mask: int, t: int | None = None, ends=()) -> tuple[dict, int]:
     """Label-filtered search: settled distances and how many vertices were settled. It ends
     at t, or once all of the ends are settled."""

@@ -37,9 +37,13 @@ def geo(spark, sf_dir):
     return _graph(spark, sf_dir, "geo", G.geo())
 
 
+#: Vertices of the subtrees that the builder takes as one task each.
+SUBTREE = 512
+
+
 def index(spark, sf_dir, method="rounds"):
     def make():
-        bags = D.decompose(geo(spark, sf_dir), method)
+        bags = D.decompose(geo(spark, sf_dir), method, largest=SUBTREE)
         return I.build(geo(spark, sf_dir), bags), bags
 
     return _once(spark, sf_dir, f"index-{method}", make)
