@@ -11,11 +11,13 @@ import pandas as pd
 from pyspark.sql import DataFrame, functions as F
 
 from lcroute.plans import intask
-from lcroute.session import materialize, ship_package
+from lcroute.session import discard, materialize, ship_package
 
 ROWS = "component long, subtree long, v long, u long, dir int, mask long, dist long, via long, m1 long, m2 long, eid long, done boolean"
 #: Tasks among which the searches of one component are dealt.
 SEARCH_PARTS = 32
+#: Joins of bag pairs that the level-parallel builder leaves to one task a component.
+NARROW = 20_000
 _COLUMNS = [c.split()[0] for c in ROWS.split(", ")]
 
 
@@ -148,41 +150,122 @@ def partial_only(edges: DataFrame, bags: DataFrame, directed: bool = False) -> D
     return bags.groupBy("component").cogroup(placed.groupBy("part")).applyInPandas(run, ROWS)
 
 
-def build_levels(edges: DataFrame, bags: DataFrame, level: str = "level", sequential_levels: bool = True) -> DataFrame:
-    """Level-parallel build with DataFrame joins: all vertices of a level together, and each
-    pair of a bag on its own shuffle key. Undirected graphs.
+def _least(rows: DataFrame) -> DataFrame:
+    """Frontiers of (a, b, dir) from entries with their origin: one entry a mask before and
+    after the shuffle, then the prune of the few that meet."""
+    origin = F.struct("dist", "via", "m1", "m2", "eid")
+    least = rows.groupBy("a", "b", "dir", "mask").agg(F.min(origin).alias("o"))
+    entry = F.struct(F.col("o.dist").alias("dist"), "mask", F.col("o.via").alias("via"), F.col("o.m1").alias("m1"), F.col("o.m2").alias("m2"), F.col("o.eid").alias("eid"))
+    # In the order of distance and mask whatever dominates an entry comes before it.
+    sorted_ = least.groupBy("a", "b", "dir").agg(F.array_sort(F.collect_list(entry)).alias("f"))
+    kept = F.filter("f", lambda x, i: ~F.exists(F.slice("f", 1, i), lambda y: y["mask"].bitwiseAND(F.bitwise_not(x["mask"])) == 0))
+    return sorted_.select("a", "b", "dir", F.inline(kept)).select("a", "b", "dir", "mask", "dist", "via", "m1", "m2", "eid")
 
-    contrib(x, a, b) says that the elimination of x joins the pair (a, b). Partial frontiers
-    go up by level, complete ones down; every level is two joins and a prune.
-    """
-    from lcroute.functions.frontier import frontier_prune_rows
 
+def build_levels(edges: DataFrame, bags: DataFrame, level: str = "level", directed: bool = False, narrow: int = NARROW) -> DataFrame:
+    """Level-parallel build with DataFrame joins: all vertices of a level together, and each
+    pair of a bag on its own shuffle key, so that neither a wide level nor a wide bag is one
+    task's work. Entries know their origin, as those of build do.
+
+    A level joins what its own vertices hold and writes the results with the level that they
+    are for; going down, a finished pair is written once for each vertex whose bag holds it.
+    These tables are sorted by level, so that a level reads the row groups that are meant for
+    it: every row is written and read once a phase. The levels from the first one on above which there are at most `narrow`
+    joins left are one task a component, for they are as many as the tree is high.
+    """
     ship_package(edges.sparkSession)
-    ranks = bags.select(F.col("v").alias("x"), "rank")
-    e = edges.join(ranks.select(F.col("x").alias("u"), F.col("rank").alias("ru")), "u").join(ranks.select(F.col("x").alias("v"), F.col("rank").alias("rv")), "v")
+    info = bags.select(F.col("v").alias("x"), F.col(level).alias("level"), "rank")
+    e = edges.join(info.select(F.col("x").alias("u"), F.col("rank").alias("ru"), F.col("level").alias("lu")), "u").join(info.select(F.col("x").alias("v"), F.col("rank").alias("rv"), F.col("level").alias("lv")), "v")
     first = F.col("ru") < F.col("rv")
-    seeds = e.select(F.when(first, F.col("u")).otherwise(F.col("v")).alias("a"), F.when(first, F.col("v")).otherwise(F.col("u")).alias("b"), "mask", F.col("w").alias("dist"))
-    known = materialize(frontier_prune_rows(seeds, ["a", "b"]), "levels")
-    pairs = bags.select("v", F.col(level).alias("level"), F.slice("bag", 2, 1 << 20).alias("m")).select("v", "level", "m", F.posexplode("m").alias("i", "a"))
-    pairs = materialize(pairs.select("v", "level", "a", F.explode(F.slice("m", F.col("i") + 2, F.greatest(F.lit(0), F.size("m") - F.col("i") - 1))).alias("b")), "triangles")
+    none = F.lit(0).cast("long")
+    seeds = e.select(
+        F.when(first, F.col("lu")).otherwise(F.col("lv")).alias("at"),
+        F.when(first, F.col("u")).otherwise(F.col("v")).alias("a"),
+        F.when(first, F.col("v")).otherwise(F.col("u")).alias("b"),
+        F.when(first, F.lit(0)).otherwise(F.lit(1)).alias("dir") if directed else F.lit(0).alias("dir"),
+        "mask",
+        F.col("w").alias("dist"),
+        F.lit(-1).cast("long").alias("via"),
+        none.alias("m1"),
+        none.alias("m2"),
+        "eid",
+    )
+    members = bags.select("v", F.col(level).alias("level"), F.slice("bag", 2, 1 << 20).alias("m")).select("v", "level", "m", F.posexplode("m").alias("i", "a"))
+    pairs = members.select("v", "level", "a", F.explode(F.slice("m", F.col("i") + 2, F.greatest(F.lit(0), F.size("m") - F.col("i") - 1))).alias("b"))
+    # A pair belongs to its lower vertex; `at` is that one's level.
+    pairs = materialize(pairs.join(info.select(F.col("x").alias("a"), F.col("level").alias("at")), "a"), "triangles")
+    joins = {r["level"]: r["n"] for r in pairs.groupBy("level").agg(F.count("*").alias("n")).collect()}
     top = bags.agg(F.max(level)).first()[0]
-    for l in range(1, top + 1):
-        now = pairs.where(F.col("level") == l)
-        x = known.select(F.col("a").alias("v"), F.col("b").alias("a"), F.col("mask").alias("ma"), F.col("dist").alias("da"))
-        y = known.select(F.col("a").alias("v"), "b", F.col("mask").alias("mb"), F.col("dist").alias("db"))
-        gained = now.join(x, ["v", "a"]).join(y, ["v", "b"]).select("a", "b", F.col("ma").bitwiseOR(F.col("mb")).alias("mask"), (F.col("da") + F.col("db")).alias("dist"))
-        known = materialize(frontier_prune_rows(known.union(gained), ["a", "b"]), "levels")
-    for l in range(top, 0, -1):
-        # (v, a) gains by (v, b) and the pair (a, b) above, and (v, b) by (v, a) and (a, b).
-        now = pairs.where(F.col("level") == l)
-        inner = known.select("a", "b", F.col("mask").alias("mi"), F.col("dist").alias("di"))
-        base = now.join(inner, ["a", "b"])
-        by_b = known.select(F.col("a").alias("v"), "b", F.col("mask").alias("mo"), F.col("dist").alias("do"))
-        by_a = known.select(F.col("a").alias("v"), F.col("b").alias("a"), F.col("mask").alias("mo"), F.col("dist").alias("do"))
-        one = base.join(by_b, ["v", "b"]).select(F.col("v").alias("a"), F.col("a").alias("b"), F.col("mi").bitwiseOR(F.col("mo")).alias("mask"), (F.col("di") + F.col("do")).alias("dist"))
-        two = base.join(by_a, ["v", "a"]).select(F.col("v").alias("a"), F.col("b").alias("b"), F.col("mi").bitwiseOR(F.col("mo")).alias("mask"), (F.col("di") + F.col("do")).alias("dist"))
-        known = materialize(frontier_prune_rows(known.union(one).union(two), ["a", "b"]), "levels")
-    return known.select(F.col("a").alias("v"), F.col("b").alias("u"), F.lit(0).alias("dir"), "mask", "dist")
+    split, left = top + 1, 0
+    while split > 1 and left + joins.get(split - 1, 0) <= narrow:
+        split -= 1
+        left += joins.get(split, 0)
+    gains = [materialize(seeds.sortWithinPartitions("at"), "seeds")]
+    own: dict = {}
+    ways = [(0, 1, 0, "a", "b"), (1, 1, 0, "b", "a")] if directed else [(0, 0, 0, "a", "b")]
+    columns = ["a", "b", "dir", "mask", "dist", "via", "m1", "m2", "eid"]
+
+    def arrived(low: int, high: int) -> DataFrame:
+        rows = [g.where(F.col("at").between(low, high)).select(*columns) for g in gains]
+        out = rows[0]
+        for r in rows[1:]:
+            out = out.union(r)
+        return _least(out)
+
+    def held(rows: DataFrame, way: int, end: str, name: str) -> DataFrame:
+        return rows.where(F.col("dir") == way).select(F.col("a").alias("v"), F.col("b").alias(end), F.col("mask").alias(f"m{name}"), F.col("dist").alias(f"d{name}"))
+
+    for l in range(1, split):
+        own[l] = materialize(arrived(l, l), "level")
+        now = pairs.where(F.col("level") == l).drop("level")
+        for way, into, out, start, end in ways:
+            met = now.join(held(own[l], into, start, "x"), ["v", start]).join(held(own[l], out, end, "y"), ["v", end])
+            found = met.select("at", "a", "b", F.lit(way).alias("dir"), F.col("mx").bitwiseOR(F.col("my")).alias("mask"), (F.col("dx") + F.col("dy")).alias("dist"), F.col("v").alias("via"), F.col("mx").alias("m1"), F.col("my").alias("m2"), none.alias("eid"))
+            gains.append(materialize(found.sortWithinPartitions("at"), "gains"))
+
+    parts = bags.select(F.col("v").alias("x"), "component", F.col(level).alias("lx")).where(F.col("lx") >= split)
+
+    def core(key, tree_rows, rows):
+        tree_rows = tree_rows.sort_values("rank")
+        order = [int(v) for v in tree_rows["v"]]
+        up = {int(v): [int(x) for x in bag[1:]] for v, bag in zip(tree_rows["v"], tree_rows["bag"])}
+        f = _gather(rows, directed)
+        _up(order, up, f, directed)
+        _down(order, up, f, directed)
+        return pd.DataFrame(_flatten(0, 0, f, [(v, u) for v in order for u in up[v]], True, directed), columns=_COLUMNS)
+
+    reached = arrived(split, top).join(parts.select(F.col("x").alias("a"), F.col("component").alias("part")), "a")
+    reached = reached.select("part", F.col("a").alias("v"), F.col("b").alias("u"), *columns[2:])
+    narrow_tree = bags.where(F.col(level) >= split).select("component", "v", "rank", "bag")
+    done = narrow_tree.groupBy("component").cogroup(reached.groupBy("part")).applyInPandas(core, ROWS)
+    done = materialize(done.select(F.col("v").alias("a"), F.col("u").alias("b"), *columns[2:]), "core")
+    finished = [done]
+    inner = [materialize(pairs.where(F.col("level") < split).join(done, ["a", "b"]).select("level", "v", "a", "b", F.col("dir").alias("way"), F.col("mask").alias("mi"), F.col("dist").alias("di")).sortWithinPartitions("level"), "inner")]
+    for l in range(split - 1, 0, -1):
+        rows = [i.where(F.col("level") == l).drop("level") for i in inner]
+        around = rows[0]
+        for r in rows[1:]:
+            around = around.union(r)
+        grown_ = own[l]
+        for far, near in (("b", "a"), ("a", "b")):
+            # v to the near one: by the far one, and from that along the finished pair (or, of
+            # a directed graph, the same against the arcs).
+            for way in (0, 1) if directed else (0,):
+                along = 0 if (far == "a") == (way == 0) else 1
+                met = around.where(F.col("way") == (along if directed else 0)).join(held(own[l], way, far, "o"), ["v", far])
+                ends = (F.col("mo"), F.col("mi")) if way == 0 else (F.col("mi"), F.col("mo"))
+                found = met.select(F.col("v").alias("a"), F.col(near).alias("b"), F.lit(way).alias("dir"), F.col("mi").bitwiseOR(F.col("mo")).alias("mask"), (F.col("di") + F.col("do")).alias("dist"), F.col(far).alias("via"), ends[0].alias("m1"), ends[1].alias("m2"), none.alias("eid"))
+                grown_ = grown_.union(found)
+        complete = materialize(_least(grown_), "complete")
+        finished.append(complete)
+        if l > 1:
+            inner.append(materialize(pairs.where((F.col("level") < l) & (F.col("at") == l)).join(complete, ["a", "b"]).select("level", "v", "a", "b", F.col("dir").alias("way"), F.col("mask").alias("mi"), F.col("dist").alias("di")).sortWithinPartitions("level"), "inner"))
+    out = finished[0]
+    for f in finished[1:]:
+        out = out.union(f)
+    out = materialize(out.select(F.col("a").alias("v"), F.col("b").alias("u"), *columns[2:]), "ftree")
+    discard(pairs, *gains, *own.values(), *finished, *inner)
+    return out
 
 
 def by_definition(edges: DataFrame, bags: DataFrame, masks: list[int], directed: bool = False) -> DataFrame:

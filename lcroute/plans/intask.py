@@ -281,16 +281,17 @@ def sink(vertices, up, f: dict) -> None:
             f[v, u] = total
 
 
-def dijkstra(arcs: dict, s: int, mask: int, t: int | None = None, ends=()) -> tuple[dict, int]:
+def dijkstra(arcs: dict, s: int, mask: int, t: int | None = None, ends=(), most: int = 1 << 62) -> tuple[dict, int]:
     """Label-filtered search: settled distances and how many vertices were settled. It ends
-    at t, or once all of the ends are settled."""
+    at t, or once all of the ends or as many vertices as asked for are settled; vertices
+    settle in the order of distance and number."""
     best, heap, settled, left = {s: 0}, [(0, s)], {}, set(ends)
     while heap:
         d, v = heapq.heappop(heap)
         if v in settled:
             continue
         settled[v] = d
-        if v == t:
+        if v == t or len(settled) == most:
             break
         if v in left:
             left.remove(v)

@@ -301,9 +301,12 @@ def q_bucketed(spark, sf_dir):
     return _once(spark, sf_dir, "bucketed", make).query(asked.withColumn("labels", labels).select("qid", "s", "t", "labels"))
 
 
-@register("q_bucketed_big", None)
+_BIG = f"SELECT eid, u, v, w, label, CAST(CASE WHEN label % 9 <> 4 THEN 0 ELSE 1 END AS BIGINT) AS mask FROM ({G.for_duckdb(G.big_alphabet(dialect='duckdb'))}) b"
+
+
+@register("q_bucketed_big", _search(_BIG, f"SELECT qid, s, t, CAST(0 AS BIGINT) AS mask FROM ({_BATCH}) b"))
 def q_bucketed_big(spark, sf_dir):
-    """More than 63 labels: half of them allowed."""
+    """More than 63 labels: eight of nine allowed."""
     e = _graph(spark, sf_dir, "big", G.big_alphabet())
     dictionary = e.groupBy("label").agg(F.count("*").alias("freq")).select("label", F.col("label").alias("name"), "freq")
     every = F.lit([r[0] for r in dictionary.select("label").where("label % 9 <> 4").orderBy("label").collect()])

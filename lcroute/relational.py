@@ -5,9 +5,14 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
+from lcroute.functions.frontier import frontier_agg
 from lcroute.operators import labels as L
-from lcroute.queries import _GEO, _ORD, _graph, _read, geo
+from lcroute.operators.baselines import k_nearest
+from lcroute.queries import _F_SQL, _GEO, _ONLINE, _ORD, _graph, _least_rows, _read, _search, batch, geo, index
+from lcroute.session import scratch_path
 from lcroute.sources import graphs as G
+from lcroute.streaming import roads
+from lcroute.workloads import CUSTOMERS, batch_sql
 
 QUERIES: dict = {}
 ORACLES: dict = {}
@@ -159,8 +164,10 @@ def _(g):
 
 @on_geo("lateral_best_edge", "SELECT u, eid, w FROM (SELECT u, eid, w, row_number() OVER (PARTITION BY u ORDER BY w, eid) AS r FROM g WHERE label >= 3) x WHERE r = 1")
 def _(g):
-    """The lightest allowed edge per vertex: a top-1 per group is one aggregate."""
-    return g.where("label >= 3").groupBy("u").agg(F.min(F.struct("w", "eid")).alias("b")).select("u", "b.eid", "b.w")
+    """The lightest allowed edge of each vertex by a lateral subquery."""
+    return g.sparkSession.sql(
+        "SELECT x.u, l.eid, l.w FROM (SELECT DISTINCT u FROM {g} WHERE label >= 3) x, LATERAL (SELECT e.eid, e.w FROM {g} e WHERE e.u = x.u AND e.label >= 3 ORDER BY e.w, e.eid LIMIT 1) l", g=g
+    )
 
 
 # Aggregations.
@@ -184,7 +191,23 @@ on_geo("agg_rho", "SELECT max(n) AS rho, CAST(sum(n) AS DOUBLE) / count(*) AS rh
 )
 on_geo("agg_having_bridge", "SELECT u, count(DISTINCT label) AS n FROM g GROUP BY u HAVING count(DISTINCT label) > 1")(lambda g: g.groupBy("u").agg(F.count_distinct("label").alias("n")).where("n > 1"))
 on_geo("agg_listagg_path", "SELECT label, string_agg(CAST(eid AS VARCHAR), '-' ORDER BY eid) AS p FROM g WHERE label <= 2 GROUP BY label")(lambda g: g.where("label <= 2").groupBy("label").agg(F.array_join(F.transform(F.sort_array(F.collect_list("eid")), lambda x: x.cast("string")), "-").alias("p")))
-add("agg_approx_distinct", None)(lambda spark, sf_dir: geo(spark, sf_dir).groupBy("label").agg(F.approx_count_distinct("u").alias("n")))
+on_geo("agg_approx_distinct", "SELECT label, count(DISTINCT u) AS n, true AS near FROM g GROUP BY label")(
+    lambda g: g.groupBy("label").agg(F.count_distinct("u").alias("n"), F.approx_count_distinct("u").alias("a")).select("label", "n", (F.abs(F.col("a") - F.col("n")) <= 1 + 0.2 * F.col("n")).alias("near"))
+)
+
+
+@add("agg_frontier", f"WITH {_F_SQL} SELECT k, mask, dist FROM p")
+def _(spark, sf_dir):
+    rows = _least_rows(spark, sf_dir)
+    return rows.groupBy("k").agg(frontier_agg(F.col("mask"), F.col("dist")).alias("f")).select("k", F.inline("f"))
+
+
+@add("agg_percentile_frontier_size", f"WITH {_F_SQL} SELECT quantile_cont(CAST(n AS DOUBLE), 0.5) AS half, quantile_cont(CAST(n AS DOUBLE), 0.9) AS most FROM (SELECT k, count(*) AS n FROM p GROUP BY k) x")
+def _(spark, sf_dir):
+    sizes = _least_rows(spark, sf_dir).groupBy("k").agg(F.size(frontier_agg(F.col("mask"), F.col("dist"))).alias("n"))
+    return sizes.agg(F.percentile("n", 0.5).alias("half"), F.percentile("n", 0.9).alias("most"))
+
+
 
 # Windows.
 
@@ -233,12 +256,14 @@ on_geo("topk_per_label", "SELECT label, eid, w FROM (SELECT label, eid, w, row_n
     lambda g: g.withColumn("r", F.row_number().over(Window.partitionBy("label").orderBy(F.desc("w"), "eid"))).where("r <= 3").select("label", "eid", "w")
 )
 on_geo("offset_page", "SELECT eid FROM g ORDER BY eid LIMIT 20 OFFSET 40")(lambda g: g.orderBy("eid").offset(40).limit(20).select("eid"))
-add("sort_within_partitions", None)(lambda spark, sf_dir: geo(spark, sf_dir).repartition(4, "label").sortWithinPartitions("label", "w").select("eid", "label", "w"))
+on_geo("sort_within_partitions", "SELECT eid, label, w FROM g")(lambda g: g.repartition(4, "label").sortWithinPartitions("label", "w").select("eid", "label", "w"))
 
 # Set operations.
 
-_U5, _U6 = "SELECT u FROM g WHERE label = 5", "SELECT u FROM g WHERE label = 6"
-_sets = lambda g: (g.where("label = 5").select("u"), g.where("label = 6").select("u"))
+# The vertices at which edges of two labels end, once for each such edge.
+_ends_sql = lambda i: f"(SELECT unnest([u, v]) AS u FROM g WHERE label = {i})"
+_U5, _U6 = f"SELECT u FROM {_ends_sql(5)} a", f"SELECT u FROM {_ends_sql(6)} b"
+_sets = lambda g: tuple(g.where(f"label = {i}").select(F.explode(F.array("u", "v")).alias("u")) for i in (5, 6))
 on_geo("set_union_arcs", "SELECT u, v FROM g UNION ALL SELECT v, u FROM g")(lambda g: g.select("u", "v").union(g.select("v", "u")))
 on_geo("set_union_distinct", f"{_U5} UNION {_U6}")(lambda g: _sets(g)[0].union(_sets(g)[1]).distinct())
 on_geo("set_intersect_vertices", f"{_U5} INTERSECT {_U6}")(lambda g: _sets(g)[0].intersect(_sets(g)[1]))
@@ -281,10 +306,13 @@ on_geo("fn_maps", "SELECT u, CAST(count(*) FILTER (label = 5) AS BIGINT) AS five
 on_geo("fn_json", "SELECT eid, '{\"u\":' || CAST(u AS VARCHAR) || ',\"w\":' || CAST(w AS VARCHAR) || '}' AS j FROM g")(lambda g: g.select("eid", F.to_json(F.struct("u", "w")).alias("j")))
 
 
-@on_geo("k_nearest_allowed", "SELECT s, v, w, r FROM (SELECT u AS s, v, w, row_number() OVER (PARTITION BY u ORDER BY w, v) AS r FROM (SELECT u, v, w FROM g WHERE label <> 5 UNION ALL SELECT v, u, w FROM g WHERE label <> 5) a) x WHERE r <= 2")
-def _(g):
-    both = L.arcs(g.where("label <> 5"))
-    return both.select(F.col("u").alias("s"), "v", "w", long_(F.row_number().over(Window.partitionBy("u").orderBy("w", "v"))).alias("r")).where("r <= 2")
+_K_OUT = "SELECT qid, v, d AS dist, place FROM (SELECT r.qid, r.v, r.d, row_number() OVER (PARTITION BY r.qid ORDER BY r.d, r.v) AS place FROM r JOIN q ON q.qid = r.qid WHERE r.v <> q.s) x WHERE place <= 5"
+
+
+@add("k_nearest_allowed", _search(_GEO, batch_sql(8, CUSTOMERS, "customer", (991, 1023), "duckdb"), out=_K_OUT))
+def _(spark, sf_dir):
+    """The five vertices nearest to each source along allowed roads."""
+    return k_nearest(geo(spark, sf_dir), batch(spark, sf_dir, 8, (991, 1023)), 5)
 
 
 # Streams: replayed from Parquet with availableNow, results as a table.
@@ -327,6 +355,68 @@ def _(spark, sf_dir):
     return _replay(spark, sf_dir, lambda s: s.withWatermark("ts", "10 minutes").groupBy(F.session_window("ts", "30 minutes"), "user_id").count(), "complete").select("user_id", F.col("session_window.start").cast("timestamp_ntz").alias("start"), F.col("count").alias("n"))
 
 
-@add("stream_dedup_late", "SELECT DISTINCT event_id FROM events")
+def _batches(spark: SparkSession, *parts: DataFrame) -> DataFrame:
+    """A stream that brings each part as a micro-batch of its own, in order."""
+    folder = scratch_path(spark, "arrivals")
+    for i, part in enumerate(parts):
+        part.coalesce(1).write.parquet(f"{folder}/part={i}")
+    return spark.readStream.schema(parts[0].schema).option("maxFilesPerTrigger", 1).parquet(f"{folder}/part=*")
+
+
+def _run(frame: DataFrame) -> DataFrame:
+    """Append a stream's rows to a table until its input ends; the table."""
+    target = scratch_path(frame.sparkSession, "stream")
+    frame.writeStream.outputMode("append").format("parquet").option("path", target).option("checkpointLocation", f"{target}-state").trigger(availableNow=True).start().awaitTermination()
+    return frame.sparkSession.read.schema(frame.schema).parquet(target)
+
+
+def _timed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _read(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+@add("stream_dedup_late", "SELECT event_id FROM events WHERE ts >= (SELECT max(ts) FROM events) - INTERVAL 2 DAY")
+def _(spark, sf_dir):
+    """The last two days arrive first, with some rows twice, then a part of them, then every
+    event. What is older than the watermark of a day, known since the first arrival, comes too
+    late there; the rest has been seen."""
+    e = _timed(spark, sf_dir).select("event_id", "ts")
+    recent = e.join(e.agg(F.max("ts").alias("last")), F.col("ts") >= F.col("last") - F.expr("INTERVAL 2 DAY")).select("event_id", "ts")
+    stream = _batches(spark, recent.union(recent.where("event_id % 3 = 0")), recent.where("event_id % 3 = 1"), e)
+    return _run(stream.withWatermark("ts", "1 day").dropDuplicatesWithinWatermark(["event_id"]).select("event_id"))
+
+
+@add("stream_edge_log", """WITH e AS (SELECT event_id, user_id, ts, CAST(floor(epoch_us(ts) / 1000000) AS BIGINT) AS s, CAST(length(event_type) AS INTEGER) AS kind FROM events),
+  n AS (SELECT event_id AS u, lead(event_id) OVER w AS v, lead(s) OVER w - s + 1 AS w, kind AS label FROM e WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)) SELECT u, v, w, label FROM n WHERE v IS NOT NULL""")
+def _(spark, sf_dir):
+    """Arcs between consecutive events of a user; the log arrives in two parts."""
+    e = _timed(spark, sf_dir).select("event_id", "ts", "user_id", F.length("event_type").alias("kind"))
+    half = e.agg(F.percentile_approx("event_id", 0.5)).first()[0]
+    return _run(roads.edge_log(_batches(spark, e.where(F.col("event_id") <= half), e.where(F.col("event_id") > half))))
+
+
+@add("stream_query_serving", _ONLINE)
+def _(spark, sf_dir):
+    """A stream of questions answered from a static index."""
+    asked = batch(spark, sf_dir)
+    target = scratch_path(spark, "served")
+    roads.serve_queries(_batches(spark, asked.where("qid < 12"), asked.where("qid >= 12")), *index(spark, sf_dir), target, f"{target}-state").awaitTermination()
+    return spark.read.schema("qid long, dist long").parquet(target)
+
+
+@add("stream_weight_overlay", "SELECT event_id % 100 AS eid, arg_max(event_id % 977 + 1, event_id) AS w FROM events GROUP BY 1")
+def _(spark, sf_dir):
+    """Weights of edges as the last micro-batch that names them leaves them."""
+    e = _read(spark, sf_dir, "events").select((F.col("event_id") % 100).alias("eid"), (F.col("event_id") % 977 + 1).alias("w"), F.col("event_id").alias("ts"))
+    half = e.agg(F.percentile_approx("ts", 0.5)).first()[0]
+    target = scratch_path(spark, "overlay")
+    keep = lambda latest, number: latest.withColumn("number", F.lit(number)).write.mode("append").parquet(target)
+    roads.overlay_weights(_batches(spark, e.where(F.col("ts") <= half), e.where(F.col("ts") > half)), keep, f"{target}-state").awaitTermination()
+    return spark.read.parquet(target).groupBy("eid").agg(F.max_by("w", "number").alias("w"))
+
+
+@add("stream_stream_trip", "SELECT a.user_id, a.event_id AS start_id, b.event_id AS end_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
 def _(spark, sf_dir):
-    return _replay(spark, sf_dir, lambda s: s.withWatermark("ts", "1 day").dropDuplicatesWithinWatermark(["event_id"]).select("event_id"))
+    """Purchases within an hour after a click of the same user, both sides streams."""
+    e = _timed(spark, sf_dir).select("event_id", "ts", "user_id", "event_type")
+    side = lambda kind: _batches(spark, e.where(F.col("event_type") == kind)).drop("event_type")
+    return _run(roads.trips(side("click"), side("purchase")))

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window, functions as F
+from pyspark.sql import DataFrame, SparkSession, functions as F
+
+from lcroute.sources.graphs import numbered
 
 EDGE_FIELDS = "u BIGINT, v BIGINT, w BIGINT, label INT"
 
@@ -29,9 +31,8 @@ def read_road_text(spark: SparkSession, path: str, layout: str = "arc", delimite
     else:
         raise ValueError(layout)
     good = F.coalesce((F.col("e.w") > 0) & (F.col("e.u") != F.col("e.v")) & (F.col("e.label") >= 0), F.lit(False))
-    order = Window.orderBy("u", "v", "label", "w")
-    edges = parsed.where(good).select("e.u", "e.v", "e.w", "e.label")
-    edges = edges.select((F.row_number().over(order)).cast("long").alias("eid"), "u", "v", "w", "label", F.expr("shiftleft(1L, label)").alias("mask"))
+    edges = numbered(parsed.where(good).select("e.u", "e.v", "e.w", "e.label"), ["u", "v", "label", "w"])
+    edges = edges.select("eid", "u", "v", "w", "label", F.expr("shiftleft(1L, label)").alias("mask"))
     return edges, parsed.where(~good).select(F.col("value").alias("line"))
 
 

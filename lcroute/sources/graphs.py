@@ -3,6 +3,9 @@
 Every graph is one SQL text that Spark and DuckDB both run, with a {table} mark for each
 table it reads. Spark's frames go in as parameters, so the plan is one lazy query.
 
+Ranks that are windows without partition in the text range over few rows (label names,
+regions). Spark numbers the edges by a range partition instead of the text's window.
+
 Result columns: eid, u, v, w (> 0), label, mask = 1 << label. Undirected graphs have one row
 per edge with u < v; directed ones one row per arc. Self-loops never appear.
 """
@@ -11,7 +14,9 @@ from __future__ import annotations
 
 import re
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, functions as F
+
+from lcroute.session import materialize
 
 GEO_LABELS = 10
 _STRIP = 8
@@ -20,15 +25,17 @@ _STRIP = 8
 def _geo_parts(strip: int, labels: str) -> str:
     street = {
         "skewed": "CASE WHEN k % 20 < 12 THEN 5 WHEN k % 20 < 16 THEN 6 WHEN k % 20 < 18 THEN 7 WHEN k % 20 < 19 THEN 8 ELSE 9 END",
-        "uniform": "4 + dense_rank() OVER (ORDER BY segment)",
+        "uniform": "4 + place",
     }[labels]
+    place = "JOIN seg ON seg.name = segment" if labels == "uniform" else ""
     return f"""
-reg AS (SELECT CAST(r_regionkey AS BIGINT) AS k, count(*) OVER () AS n FROM {{region}}),
-nat AS (SELECT CAST(n_nationkey AS BIGINT) AS k, CAST(n_regionkey AS BIGINT) AS r, count(*) OVER () AS n FROM {{nation}}),
+reg AS (SELECT CAST(r_regionkey AS BIGINT) AS k, (SELECT count(*) FROM {{region}}) AS n FROM {{region}}),
+nat AS (SELECT CAST(n_nationkey AS BIGINT) AS k, CAST(n_regionkey AS BIGINT) AS r, (SELECT count(*) FROM {{nation}}) AS n FROM {{nation}}),
+seg AS (SELECT name, row_number() OVER (ORDER BY name) AS place FROM (SELECT DISTINCT c_mktsegment AS name FROM {{customer}}) x),
 sup AS (SELECT CAST(s_suppkey AS BIGINT) AS k, CAST(s_nationkey AS BIGINT) AS n, CAST(round(s_acctbal * 100) AS BIGINT) AS cents FROM {{supplier}}),
 sch AS (SELECT k, cents, lead(k) OVER (PARTITION BY n ORDER BY k) AS k2, lead(cents) OVER (PARTITION BY n ORDER BY k) AS cents2 FROM sup),
 cu0 AS (SELECT CAST(c_custkey AS BIGINT) AS k, CAST(c_nationkey AS BIGINT) AS n, c_mktsegment AS segment, CAST(round(c_acctbal * 100) AS BIGINT) AS cents FROM {{customer}}),
-cu1 AS (SELECT k, n, cents, {street} AS street, row_number() OVER (PARTITION BY n ORDER BY k) - 1 AS rn, count(*) OVER (PARTITION BY n) AS c FROM cu0),
+cu1 AS (SELECT k, n, cents, {street} AS street, row_number() OVER (PARTITION BY n ORDER BY k) - 1 AS rn, count(*) OVER (PARTITION BY n) AS c FROM cu0 {place}),
 cus AS (SELECT k, n, cents, street, rn, c,
   lead(k) OVER (PARTITION BY n ORDER BY rn) AS kr, lead(cents) OVER (PARTITION BY n ORDER BY rn) AS cr,
   lead(k, {strip}) OVER (PARTITION BY n ORDER BY rn) AS kd, lead(cents, {strip}) OVER (PARTITION BY n ORDER BY rn) AS cd FROM cu1),
@@ -44,10 +51,14 @@ geo AS (
   UNION ALL SELECT 4000000000 + k, 2000000000 + n, 30000, 3 FROM cus WHERE rn = c - 1 AND rn > 0)"""
 
 
+#: Numbers of edges in the text; Spark's reader takes them out and numbers in parallel.
+EID = "CAST(row_number() OVER (ORDER BY u, v, label, w) AS BIGINT) AS eid, "
+
+
 def _finish(source: str, directed: bool = False) -> str:
     ends = "a AS u, b AS v" if directed else "least(a, b) AS u, greatest(a, b) AS v"
     return f"""
-SELECT CAST(row_number() OVER (ORDER BY u, v, label, w) AS BIGINT) AS eid, CAST(u AS BIGINT) AS u, CAST(v AS BIGINT) AS v,
+SELECT {EID}CAST(u AS BIGINT) AS u, CAST(v AS BIGINT) AS v,
   CAST(w AS BIGINT) AS w, CAST(label AS INT) AS label, CAST(power(2, label) AS BIGINT) AS mask
 FROM (SELECT {ends}, w, label FROM {source} WHERE a <> b) norm"""
 
@@ -79,7 +90,8 @@ def events(every: int = 16, dialect: str = "spark") -> str:
     first = {"spark": "first_value({0}, true)", "duckdb": "first_value({0} IGNORE NULLS)"}[dialect]
     ahead = "OVER (PARTITION BY usr ORDER BY t, ask, k ROWS BETWEEN 1 FOLLOWING AND UNBOUNDED FOLLOWING)"
     return f"""
-WITH ev AS (SELECT CAST(event_id AS BIGINT) AS k, CAST(user_id AS BIGINT) AS usr, {micros} AS t, dense_rank() OVER (ORDER BY event_type) - 1 AS label FROM {{events}}),
+WITH kinds AS (SELECT name, row_number() OVER (ORDER BY name) - 1 AS label FROM (SELECT DISTINCT event_type AS name FROM {{events}}) x),
+ev AS (SELECT CAST(event_id AS BIGINT) AS k, CAST(user_id AS BIGINT) AS usr, {micros} AS t, label FROM {{events}} JOIN kinds ON kinds.name = event_type),
 ec AS (SELECT k, usr, t, label, lead(k) OVER (PARTITION BY usr ORDER BY t, k) AS k2, lead(t) OVER (PARTITION BY usr ORDER BY t, k) AS t2,
   row_number() OVER (PARTITION BY usr ORDER BY t, k) AS rn FROM ev),
 marks AS (SELECT usr + 1 AS usr, t, 1 AS ask, k, label FROM ec WHERE rn % {every} = 0
@@ -95,7 +107,8 @@ def documents() -> str:
     return f"""
 WITH dl AS (SELECT CAST(doc_id AS BIGINT) AS k, coalesce(source, '') AS source, CAST(n_chars AS BIGINT) AS n,
   CASE lang WHEN 'en' THEN 0 WHEN 'fr' THEN 1 WHEN 'de' THEN 2 ELSE 3 END AS label FROM {{documents}}),
-dn AS (SELECT *, dense_rank() OVER (ORDER BY source) AS s, row_number() OVER (PARTITION BY source ORDER BY k) AS rn FROM dl),
+names AS (SELECT name, row_number() OVER (ORDER BY name) AS s FROM (SELECT DISTINCT source AS name FROM dl) x),
+dn AS (SELECT dl.*, s, row_number() OVER (PARTITION BY source ORDER BY k) AS rn FROM dl JOIN names ON names.name = dl.source),
 dc AS (SELECT k, n, label, s, rn, lead(k) OVER (PARTITION BY s ORDER BY rn) AS k2, lead(n) OVER (PARTITION BY s ORDER BY rn) AS n2 FROM dn),
 steps AS (SELECT k AS a, k2 AS b, 1 + abs(n - n2) AS w, label FROM dc WHERE k2 IS NOT NULL
   UNION ALL SELECT x.k, y.k, 1 + abs(x.n - y.n), x.label FROM dc x JOIN dc y ON y.s = x.s + 1 AND y.rn = x.rn WHERE x.rn % 25 = 1)
@@ -115,10 +128,12 @@ def web(dialect: str = "spark") -> str:
         "spark": "SELECT page_id, url, p + 1 AS p, href FROM {pages} LATERAL VIEW posexplode(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS p, href",
         "duckdb": "SELECT page_id, url, unnest(range(1, len(l) + 1)) AS p, unnest(l) AS href FROM (SELECT page_id, url, regexp_extract_all(html, 'href=\"([^\"]*)\"', 1) AS l FROM {pages})",
     }[dialect]
+    # A target is known by 52 bits of a digest of its address: no ranking of all addresses.
+    digest = {"spark": "CAST(conv(substr(md5(href), 1, 13), 16, 10) AS BIGINT)", "duckdb": "CAST('0x' || substr(md5(href), 1, 13) AS BIGINT)"}[dialect]
     return f"""
 WITH li AS ({links}),
-ho AS (SELECT *, dense_rank() OVER (ORDER BY href) AS h FROM li),
-steps AS (SELECT CAST(page_id AS BIGINT) AS a, 1000000000 + h AS b, p AS w,
+ho AS (SELECT *, {digest} AS h FROM li),
+steps AS (SELECT CAST(page_id AS BIGINT) AS a, 4503599627370496 + h AS b, p AS w,
   CASE WHEN contains(url, '/fr/') THEN 0 WHEN contains(url, '/en/') THEN 1 WHEN contains(url, '/de/') THEN 2 ELSE 3 END AS label FROM ho)
 {_finish('steps', True)}"""
 
@@ -129,13 +144,14 @@ def big_alphabet(strip: int = _STRIP, dialect: str = "spark") -> str:
     first = days.format("d", "DATE '1992-01-01'")
     loops = _ORDERS % (days.format("d", "pd"), first, first)
     brands = """
-br AS (SELECT row_number() OVER (ORDER BY p_partkey) - 1 AS i, p_brand, count(*) OVER () AS n FROM {part}),
-cl AS (SELECT CAST(c_custkey AS BIGINT) AS k, 14 + dense_rank() OVER (ORDER BY c_mktsegment, p_brand) AS street
-  FROM {customer} JOIN br ON br.i = c_custkey % br.n)"""
+pairs AS (SELECT CAST(c_custkey AS BIGINT) AS k, c_mktsegment, p_brand
+  FROM {customer} JOIN {part} ON p_partkey = c_custkey % (SELECT count(*) FROM {part}) + 1),
+kinds AS (SELECT c_mktsegment AS ks, p_brand AS kb, row_number() OVER (ORDER BY c_mktsegment, p_brand) AS place FROM (SELECT DISTINCT c_mktsegment, p_brand FROM pairs) x),
+cl AS (SELECT k, 14 + place AS street FROM pairs JOIN kinds ON ks = c_mktsegment AND kb = p_brand)"""
     return f"""WITH {_geo_parts(strip, 'skewed')}, {loops}, {brands},
 steps AS (SELECT g.a, g.b, g.w, CASE WHEN g.label >= 5 THEN coalesce(cl.street, g.label) ELSE g.label END AS label FROM geo g LEFT JOIN cl ON g.a = 4000000000 + cl.k
   UNION ALL SELECT * FROM loops)
-SELECT CAST(row_number() OVER (ORDER BY u, v, label, w) AS BIGINT) AS eid, u, v, CAST(w AS BIGINT) AS w, CAST(label AS INT) AS label
+SELECT {EID}u, v, CAST(w AS BIGINT) AS w, CAST(label AS INT) AS label
 FROM (SELECT least(a, b) AS u, greatest(a, b) AS v, w, label FROM steps WHERE a <> b) norm"""
 
 
@@ -143,13 +159,31 @@ def tables_of(sql: str) -> list[str]:
     return sorted(set(re.findall(r"\{(\w+)\}", sql)))
 
 
+def numbered(rows: DataFrame, by: list[str], name: str = "eid") -> DataFrame:
+    """rows with their places from 1 in the order of some columns, without a task that sees
+    them all: a range partition, sorted parts, and the running count of the parts' sizes (a
+    row per part on the driver)."""
+    placed = rows.repartitionByRange(*by).sortWithinPartitions(*by).withColumn("_at", F.monotonically_increasing_id())
+    placed = materialize(placed, "numbered")
+    sizes = placed.groupBy(F.shiftright("_at", 33).alias("_part")).agg(F.count("*").alias("n")).orderBy("_part").collect()
+    starts, total = [], 0
+    for r in sizes:
+        starts.append((r["_part"], total + 1))
+        total += r["n"]
+    offsets = rows.sparkSession.createDataFrame(starts, "_part long, _start long")
+    within = F.col("_at").bitwiseAND(F.lit((1 << 33) - 1))
+    found = placed.withColumn("_part", F.shiftright("_at", 33)).join(F.broadcast(offsets), "_part")
+    return found.select((F.col("_start") + within).alias(name), *rows.columns)
+
+
 def read_graph(spark: SparkSession, sf_dir: str, sql: str) -> DataFrame:
     """The graph of a SQL text over the Parquet tables of a folder."""
     zone = spark.conf.get("spark.sql.session.timeZone")
     # Timestamps without a zone are read as UTC. Casts take their zone when they are analysed.
     spark.conf.set("spark.sql.session.timeZone", "UTC")
     try:
-        return spark.sql(sql, **{t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in tables_of(sql)})
+        edges = spark.sql(sql.replace(EID, ""), **{t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in tables_of(sql)})
+        return numbered(edges, ["u", "v", "label", "w"])
     finally:
         spark.conf.set("spark.sql.session.timeZone", zone)
 

@@ -69,7 +69,8 @@ def test_frontiers_equal_brute_force_over_all_masks(t12):
 
 def test_builders_agree(spark, t12):
     e, bags, ftree = t12
-    assert frontiers(I.build_levels(e, bags)) == frontiers(ftree)
+    for narrow in (0, 12):
+        assert frontiers(I.build_levels(e, bags, narrow=narrow)) == frontiers(ftree)
     cut = D.decompose(e, "strict", largest=3)
     assert cut.select("subtree").distinct().count() > 2
     assert frontiers(I.build(e, cut)) == frontiers(ftree)
@@ -79,7 +80,7 @@ def test_smallest_child_levels_are_no_schedule(spark, t12):
     e, bags, ftree = t12
     tree = intask.Tree([(r.v, r.bag[1:]) for r in bags.orderBy("rank").collect()])
     printed = spark.createDataFrame(list(tree.printed_levels().items()), "v long, wrong int")
-    wrong = I.build_levels(e, bags.join(printed, "v").withColumn("wrong", F.col("wrong")), "wrong")
+    wrong = I.build_levels(e, bags.join(printed, "v").withColumn("wrong", F.col("wrong")), "wrong", narrow=0)
     good, bad = {}, {}
     for into, rows in ((good, frontiers(ftree)), (bad, frontiers(wrong))):
         for v, u, m, d in rows:
