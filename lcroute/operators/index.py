@@ -279,12 +279,9 @@ def by_definition(edges: DataFrame, bags: DataFrame, masks: list[int], directed:
         f: dict = {}
         for v, bag in zip(tree_rows["v"], tree_rows["bag"]):
             ends = [int(u) for u in bag[1:]]
-            for mask in masks if ends else ():
-                for way, graph in ((0, arcs), (1, back)) if directed else ((0, arcs),):
-                    far = intask.dijkstra(graph, int(v), mask, ends=ends)[0]
-                    for u in ends:
-                        if u in far:
-                            f.setdefault((int(v), u, way), []).append((far[u], mask, 0, 0, 0, 0))
+            for way, graph in ((0, arcs), (1, back)) if directed and ends else ((0, arcs),) if ends else ():
+                for u, found in intask.for_every_mask(graph, int(v), masks, ends).items():
+                    f[int(v), u, way] = found
         rows = [(v, u, way, m, d) for (v, u, way), e in f.items() for d, m, *_ in intask.prune(e)]
         return pd.DataFrame(rows, columns=["v", "u", "dir", "mask", "dist"])
 

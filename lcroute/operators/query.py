@@ -95,6 +95,33 @@ def _climb(rows: pd.DataFrame, start: dict):
     return reach, via
 
 
+def _fold(batches):
+    """Climbs of many queries from rows in the order of query and falling depth. Holds the two
+    reaches of one query."""
+    import pyarrow as pa
+
+    schema = pa.schema([("qid", pa.int64()), ("dist", pa.int64())])
+    current, reach = None, {}
+
+    def met():
+        s, t = reach["s"], reach["t"]
+        return min((d + t[v] for v, d in s.items() if v in t), default=None)
+
+    for batch in batches:
+        out = []
+        for qid, s, t, side, _, w, u, d in zip(*(c.to_pylist() for c in batch.columns)):
+            if qid != current:
+                if current is not None:
+                    out.append((current, met()))
+                current, reach = qid, {"s": {s: 0}, "t": {t: 0}}
+            known = reach[side]
+            if w in known and known[w] + d < known.get(u, 1 << 62):
+                known[u] = known[w] + d
+        yield pa.RecordBatch.from_pylist([{"qid": q, "dist": x} for q, x in out], schema)
+    if current is not None:
+        yield pa.RecordBatch.from_pylist([{"qid": current, "dist": met()}], schema)
+
+
 def _ends(queries: DataFrame) -> DataFrame:
     return queries.select("qid", "s", "t", "mask")
 
@@ -107,14 +134,8 @@ def query_tree(ftree: DataFrame, bags: DataFrame, queries: DataFrame, engine: st
     ends = _ends(queries)
     rows = masked_entries(ftree, needed_pairs(chain_rows(bags, ends), gained_only), ends, directed)
     if engine == "arrow":
-
-        def fold(pdf: pd.DataFrame) -> pd.DataFrame:
-            first = pdf.iloc[0]
-            reach, _ = _climb(pdf, {"s": first["s"], "t": first["t"]})
-            both = [d + reach["t"][v] for v, d in reach["s"].items() if v in reach["t"]]
-            return pd.DataFrame({"qid": [first["qid"]], "dist": pd.array([min(both) if both else None], dtype="Int64")})
-
-        found = rows.join(ends.select("qid", "s", "t"), "qid").groupBy("qid").applyInPandas(fold, "qid long, dist long")
+        steps = rows.join(ends.select("qid", "s", "t"), "qid").select("qid", "s", "t", "side", "depth", "w", "u", "d")
+        found = steps.repartition("qid").sortWithinPartitions("qid", F.desc("depth")).mapInArrow(_fold, "qid long, dist long")
     elif engine == "hof":
         found = _meet(_fold_maps(rows, ends))
     elif engine == "sync":

@@ -304,6 +304,37 @@ def dijkstra(arcs: dict, s: int, mask: int, t: int | None = None, ends=(), most:
     return settled, len(settled)
 
 
+def for_every_mask(arcs: dict, s: int, masks: list[int], ends) -> dict[int, list[Entry]]:
+    """For each of the ends its (dist, mask) under each mask, by a search a mask. Between a
+    mask and the labels that its routes use nothing changes, so masks there share a search."""
+    out: dict = {}
+    known: list = []
+    for mask in sorted(masks, key=lambda m: (-m.bit_count(), m)):
+        for used, allowed, far in known:
+            if used & ~mask == 0 and mask & ~allowed == 0:
+                break
+        else:
+            best, heap, labels, far, left = {s: 0}, [(0, s, 0)], {}, {}, set(ends)
+            used = 0
+            while heap and left:
+                d, v, on = heapq.heappop(heap)
+                if v in labels:
+                    continue
+                labels[v] = on
+                if v in left:
+                    left.remove(v)
+                    far[v] = d
+                    used |= on
+                for u, w, m in arcs.get(v, ()):
+                    if m & ~mask == 0 and u not in labels and d + w < best.get(u, 1 << 62):
+                        best[u] = d + w
+                        heapq.heappush(heap, (d + w, u, on | m))
+            known.append((used, mask, far))
+        for u, d in far.items():
+            out.setdefault(u, []).append((d, mask, 0, 0, 0, 0))
+    return out
+
+
 def arcs_of(edges, directed: bool = False) -> dict:
     out = defaultdict(list)
     for _, u, v, w, m in edges:

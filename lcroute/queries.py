@@ -342,7 +342,7 @@ SELECT * FROM f WHERE NOT EXISTS (SELECT 1 FROM f o WHERE o.qid = f.qid AND o.ma
 
 def coarse_index(spark, sf_dir):
     def make():
-        bags = D.decompose(coarse(spark, sf_dir))
+        bags = D.decompose(coarse(spark, sf_dir), "strict", largest=SUBTREE)
         return I.build(coarse(spark, sf_dir), bags), bags
 
     return _once(spark, sf_dir, "coarse-index", make)
@@ -420,12 +420,15 @@ def q_workload_distance(spark, sf_dir):
     return asked.join(answers.select(F.col("qid").alias("at"), F.col("dist").alias("answer")), "at").select("grp", "qid", "mask", "dist", "answer")
 
 
-@register("q_workload_mask_size")
+_SIZES_SQL = _search(_GEO, "SELECT 1", out="SELECT q.qid, q.size, CASE WHEN q.s = q.t THEN 0 ELSE r.d END AS dist, CASE WHEN q.s = q.t THEN 0 ELSE r.d END AS online FROM q LEFT JOIN r ON r.qid = q.qid AND r.v = q.t").replace("q AS MATERIALIZED (SELECT 1)", W.mask_size_sql(10, 10))
+
+
+@register("q_workload_mask_size", _SIZES_SQL)
 def q_workload_mask_size(spark, sf_dir):
     """Experiment 2: for each size of label set, queries that reach each other, answered by
     the climb and by online search."""
     ftree, bags = index(spark, sf_dir)
-    asked = materialize(W.mask_size_groups(spark, geo(spark, sf_dir), 10, 10), "sizes")
+    asked = materialize(W.mask_size_groups(geo(spark, sf_dir), 10, 10), "sizes")
     tree = Q.query_tree(ftree, bags, asked)
     online = B.online_local(geo(spark, sf_dir), asked)
     return asked.select("qid", "size").join(tree, "qid").join(online.withColumnRenamed("dist", "online"), "qid")

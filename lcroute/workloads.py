@@ -4,9 +4,10 @@ from __future__ import annotations
 
 import time
 
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from lcroute.operators.components import components
+from lcroute.session import materialize
 
 CUSTOMERS = 4_000_000_000
 SUPPLIERS = 3_000_000_000
@@ -62,28 +63,55 @@ def distance_groups(profile: DataFrame, longest: int, unit: int, groups: int = 1
     return best.select("grp", "qid", "b.mask", "b.dist")
 
 
-def mask_size_groups(spark: SparkSession, edges: DataFrame, labels: int, per_group: int) -> DataFrame:
-    """(qid, s, t, mask, size): for each size of label set, pairs that reach each other
-    inside the induced graph. Sets are runs of labels in turn; ends are taken from the
-    largest component by rank arithmetic."""
-    out = None
+def label_sets(labels: int, sets: int) -> list[tuple[int, int, int]]:
+    """(size, number, mask): for each size the same number of label sets, runs of labels in
+    steps of three from different starts."""
+    step = 3 if labels % 3 else 1
+    out = []
     for size in range(1, labels + 1):
-        mask = 0
-        for i in range(size):
-            mask |= 1 << ((labels - 1 - i * 3) % labels if labels % 3 else (labels - 1 - i) % labels)
-        own = edges.where(F.col("mask").bitwiseAND(F.lit(~mask)) == 0)
-        placed = components(own.select(F.col("u").alias("a"), F.col("v").alias("b")))
-        largest = placed.groupBy("component").count().orderBy(F.desc("count"), "component").limit(1)
-        members = placed.join(F.broadcast(largest), "component").select("node", "count")
-        ids = [r[0] for r in members.select("node").orderBy(F.xxhash64("node")).limit(2 * per_group).collect()]
-        if len(ids) < 2:
-            continue
-        rows = [(size * 100_000 + k, ids[k % len(ids)], ids[(k * 7 + 1) % len(ids)], mask, size) for k in range(per_group)]
-        part = spark.createDataFrame(rows, "qid long, s long, t long, mask long, size int")
-        out = part if out is None else out.union(part)
+        for k in range(sets if size < labels else 1):
+            out.append((size, k, sum(1 << ((labels - 1 - i * step - k * 5) % labels) for i in range(size))))
     return out
 
 
+def mask_size_groups(edges: DataFrame, labels: int, per_group: int, sets: int = 2) -> DataFrame:
+    """(qid, s, t, mask, size): for each size of label set and each set of that size,
+    per_group / sets pairs that reach each other. Ends are members of the largest component
+    under the set, the first 2 * per_group in the order of a digest of their ids."""
+    groups = [(i, size, k, mask, per_group // (sets if size < labels else 1)) for i, (size, k, mask) in enumerate(label_sets(labels, sets))]
+    every = edges.sparkSession.createDataFrame(groups, "i long, size int, k int, allowed long, c long")
+    # The graphs of all sets side by side, their vertices moved apart: one search for components.
+    step = (edges.agg(F.max(F.greatest("u", "v"))).first()[0] or 0) + 1
+    own = edges.join(F.broadcast(every.select("i", "allowed")), F.col("mask").bitwiseAND(F.bitwise_not("allowed")) == 0)
+    placed = components(own.select((F.col("u") + F.col("i") * step).alias("a"), (F.col("v") + F.col("i") * step).alias("b")))
+    placed = placed.select(F.expr(f"node div {step}").alias("i"), (F.col("node") % step).alias("v"), "component")
+    sizes = placed.groupBy("i", "component").agg(F.count("*").alias("n"))
+    largest = sizes.groupBy("i").agg(F.max(F.struct("n", (-F.col("component")).alias("back"))).alias("b")).select("i", (-F.col("b.back")).alias("component"), F.least("b.n", F.lit(2 * per_group)).alias("n"))
+    first = Window.partitionBy("i").orderBy(F.md5(F.col("v").cast("string")), "v")
+    members = placed.join(F.broadcast(largest), ["i", "component"]).withColumn("p", F.row_number().over(first)).where(F.col("p") <= 2 * per_group)
+    members = materialize(members.select("i", "v", (F.col("p") - 1).cast("long").alias("p")), "members")
+    asked = every.join(largest.select("i", "n"), "i").withColumn("r", F.explode(F.sequence(F.lit(0).cast("long"), F.col("c") - 1)))
+    ends = lambda name, at: members.select("i", F.col("v").alias(name), F.col("p").alias(at))
+    asked = asked.withColumn("ps", F.col("r") % F.col("n")).withColumn("pt", (F.col("r") * 7 + 1) % F.col("n"))
+    asked = asked.join(ends("s", "ps"), ["i", "ps"]).join(ends("t", "pt"), ["i", "pt"])
+    return asked.select((F.col("size") * 1_000_000 + F.col("k") * 100_000 + F.col("r")).alias("qid"), "s", "t", F.col("allowed").alias("mask"), "size")
+
+
+def mask_size_sql(labels: int, per_group: int, sets: int = 2) -> str:
+    """The same groups for DuckDB, as common table expressions that end in q; needs g."""
+    values = ", ".join(f"({size}, {k}, CAST({mask} AS BIGINT), {per_group // (sets if size < labels else 1)})" for size, k, mask in label_sets(labels, sets))
+    return f"""ms(size, k, mask, c) AS (VALUES {values}),
+  ma AS MATERIALIZED (SELECT ms.mask, u, v FROM g JOIN ms ON (g.mask & ~ms.mask) = 0 UNION ALL SELECT ms.mask, v, u FROM g JOIN ms ON (g.mask & ~ms.mask) = 0),
+  mc(mask, v, c) USING KEY (mask, v) AS (SELECT DISTINCT mask, u, u FROM ma UNION
+    SELECT ma.mask, ma.v, min(mc.c) FROM mc JOIN ma ON ma.mask = mc.mask AND ma.u = mc.v JOIN recurring.mc AS old ON old.mask = ma.mask AND old.v = ma.v WHERE mc.c < old.c GROUP BY ma.mask, ma.v),
+  ml AS (SELECT mask, c FROM (SELECT mask, c, row_number() OVER (PARTITION BY mask ORDER BY count(*) DESC, c) AS p FROM mc GROUP BY mask, c) x WHERE p = 1),
+  mi AS (SELECT mc.mask, mc.v, row_number() OVER (PARTITION BY mc.mask ORDER BY md5(CAST(mc.v AS VARCHAR)), mc.v) - 1 AS p FROM mc JOIN ml ON ml.mask = mc.mask AND ml.c = mc.c),
+  mn AS (SELECT mask, least(count(*), {2 * per_group}) AS n FROM mi GROUP BY mask),
+  q AS MATERIALIZED (SELECT CAST(ms.size * 1000000 + ms.k * 100000 + i AS BIGINT) AS qid, a.v AS s, b.v AS t, ms.mask, ms.size
+    FROM ms JOIN mn ON mn.mask = ms.mask, (SELECT range AS i FROM range({per_group})) r, mi a, mi b
+    WHERE i < ms.c AND a.mask = ms.mask AND b.mask = ms.mask AND a.p = i % n AND b.p = (i * 7 + 1) % n)"""
+
+
 def reachability_share(edges: DataFrame, queries: DataFrame) -> DataFrame:
     """(size, share): part of the queries whose ends meet in the graph of their labels."""
     from lcroute.operators.baselines import online_local
@@ -100,8 +128,6 @@ def timed(run) -> tuple[float, object]:
 
 def timed_build(build) -> tuple[float, DataFrame]:
     """(seconds, index) of a builder whose rows are all forced and held in storage."""
-    from lcroute.session import materialize
-
     return timed(lambda: materialize(build(), "timed-build"))
 
 
