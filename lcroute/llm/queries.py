@@ -62,15 +62,20 @@ def op7_url_trust(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urlfilter.judge(table(spark, sf_dir, "pages"))
 
 
-def _rounds_sql(name: str, edges: str, seed: str) -> str:
-    """SQL of the ranks after all rounds, one step of the chain a round."""
-    out = f"{name}_out AS (SELECT src, sum(weight) AS o FROM {edges} GROUP BY src), {name}0 AS (SELECT host, {seed} AS r FROM masses WHERE {seed} > 0)"
-    for i in range(urlfilter.ROUNDS):
-        out += f""", {name}{i + 1} AS (SELECT host, sum(r) AS r FROM (
-            SELECT e.dst AS host, CAST(p.r AS HUGEINT) * {urlfilter.DAMP} * e.weight // (q.o * {urlfilter.DAMP_OF}) AS r
-            FROM {edges} e JOIN {name}_out q ON q.src = e.src JOIN {name}{i} p ON p.host = e.src
-            UNION ALL SELECT host, {seed} * {urlfilter.DAMP_OF - urlfilter.DAMP} // {urlfilter.DAMP_OF} FROM masses WHERE {seed} > 0) GROUP BY host)"""
-    return out
+def _ranks_sql(name: str, edges: str, seed: str) -> str:
+    """SQL of the ranks of every round, until their changes add up to no more than the
+    tolerance; the last round has the result."""
+    return f"""{name}_out AS (SELECT src, sum(weight) AS o FROM {edges} GROUP BY src),
+{name}(k, host, r, before) AS (
+  SELECT 0, host, CAST({seed} AS HUGEINT), CAST(0 AS HUGEINT) FROM masses WHERE {seed} > 0
+  UNION ALL
+  SELECT s.k + 1, x.host, CAST(sum(x.r) AS HUGEINT), CAST(sum(x.before) AS HUGEINT) FROM (
+    SELECT e.dst AS host, p.r * {urlfilter.DAMP} * e.weight // (q.o * {urlfilter.DAMP_OF}) AS r, 0 AS before
+      FROM {edges} e JOIN {name}_out q ON q.src = e.src JOIN {name} p ON p.host = e.src
+    UNION ALL SELECT host, {seed} * {urlfilter.DAMP_OF - urlfilter.DAMP} // {urlfilter.DAMP_OF}, 0 FROM masses WHERE {seed} > 0
+    UNION ALL SELECT host, 0, r FROM {name}) x, (SELECT max(k) AS k, sum(abs(r - before)) AS c FROM {name}) s
+  WHERE s.c > {urlfilter.TOLERANCE} AND s.k < {urlfilter.MOST_ROUNDS} GROUP BY s.k, x.host),
+{name}_last AS (SELECT host, r FROM {name} WHERE k = (SELECT max(k) FROM {name}))"""
 
 
 def _rule_sql(value: str) -> str:
@@ -80,7 +85,7 @@ def _rule_sql(value: str) -> str:
 
 _HOST = r"coalesce(translate(regexp_extract({0}, '(?s)^.*?://([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '')"
 _OP7_SQL = rf"""
-WITH p AS (SELECT page_id, html, {_HOST.format("url")} AS host, coalesce(regexp_extract(url, '(?s)^.*?://[^/?#]*([^?#]*)', 1), '') AS path FROM pages),
+WITH RECURSIVE p AS (SELECT page_id, html, {_HOST.format("url")} AS host, coalesce(regexp_extract(url, '(?s)^.*?://[^/?#]*([^?#]*)', 1), '') AS path FROM pages),
 j AS (SELECT page_id, host, path, {_rule_sql("rule")} AS rule, {_rule_sql("verdict")} AS ruled FROM p),
 h AS (SELECT host AS src, unnest(list_distinct(regexp_extract_all(html, '{urlfilter.HREF.replace("'", "''")}', 1))) AS href FROM p),
 l AS (SELECT src, dst, count(*) AS weight FROM (SELECT src, CASE WHEN starts_with(href, '//') THEN {_HOST.format("'x:' || href")}
@@ -88,11 +93,11 @@ l AS (SELECT src, dst, count(*) AS weight FROM (SELECT src, CASE WHEN starts_wit
 b AS (SELECT dst AS src, src AS dst, weight FROM l),
 c AS (SELECT host, count(*) FILTER (ruled = 'allow') AS a, count(*) FILTER (ruled = 'block') AS x FROM j WHERE host <> '' GROUP BY host),
 masses AS (SELECT host, CAST(a AS HUGEINT) * {urlfilter.UNIT} // greatest(sum(a) OVER (), 1) AS trusted, CAST(x AS HUGEINT) * {urlfilter.UNIT} // greatest(sum(x) OVER (), 1) AS distrusted FROM c),
-{_rounds_sql("t", "l", "trusted")}, {_rounds_sql("d", "b", "distrusted")}
+{_ranks_sql("t", "l", "trusted")}, {_ranks_sql("d", "b", "distrusted")}
 SELECT j.page_id, j.host, j.path, j.rule,
   coalesce(j.ruled, CASE WHEN coalesce(dd.r, 0) > coalesce(tt.r, 0) THEN 'block' ELSE 'allow' END) AS verdict,
   CAST(coalesce(tt.r, 0) AS BIGINT) AS trust, CAST(coalesce(dd.r, 0) AS BIGINT) AS distrust
-FROM j LEFT JOIN t{urlfilter.ROUNDS} tt ON tt.host = j.host LEFT JOIN d{urlfilter.ROUNDS} dd ON dd.host = j.host
+FROM j LEFT JOIN t_last tt ON tt.host = j.host LEFT JOIN d_last dd ON dd.host = j.host
 """
 
 

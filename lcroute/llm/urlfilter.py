@@ -6,15 +6,22 @@ millionth, so sums don't depend on their order and reruns agree exactly.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, functions as F
 
 from lcroute.session import discard, materialize
 
 #: verdict, host, path of each rule.
 RULES = (("block", "net", "/"), ("allow", "example.net", "/en/"), ("block", "example.com", "/de/"), ("allow", "org", "/fr/"))
-ROUNDS = 10
 UNIT = 1_000_000_000_000
 DAMP_OF, DAMP = 100, 85
+#: Ranks have converged once their changes of a round add up to no more than this, a millionth
+#: of the whole mass ...
+TOLERANCE = UNIT // 1_000_000
+#: ... which they do after this many rounds at the latest, but for rounding to whole numbers:
+#: the first changes add up to two masses at most, and each round damps them.
+MOST_ROUNDS = math.ceil(math.log(TOLERANCE / (2 * UNIT)) / math.log(DAMP / DAMP_OF))
 HREF = r"""(?i)<a\s[^>]*?href\s*=\s*["']?([^"'\s>]*)"""
 
 
@@ -55,26 +62,36 @@ def host_links(pages: DataFrame) -> DataFrame:
     )
 
 
-def spread(links: DataFrame, seeds: DataFrame, rounds: int = ROUNDS) -> DataFrame:
+def spread(links: DataFrame, seeds: DataFrame, tolerance: int = TOLERANCE) -> DataFrame:
     """(host, rank): personalised PageRank of integer seed masses (host, seed) over
-    (src, dst, weight). Mass at a host without links stays out of the next round."""
+    (src, dst, weight), repeated until the changes of a round add up to no more than the
+    tolerance. Mass at a host without links stays out of the next round.
+
+    A round is one shuffled join and one sum by host, which holds the rank of the round
+    before as well; its rows are as many as the reached hosts."""
     out = links.groupBy("src").agg(F.sum("weight").alias("out"))
     shares = materialize(links.join(out, "src").select("src", "dst", "weight", "out"), "shares")
-    rank = materialize(seeds.select("host", F.col("seed").alias("rank")), "rank")
-    for _ in range(rounds):
+    none = F.lit(0).cast("long")
+    rank = materialize(seeds.select("host", F.col("seed").alias("rank"), none.alias("before")), "rank")
+    for _ in range(MOST_ROUNDS):
         passed = (
             shares.join(rank, shares.src == rank.host)
-            .select(F.col("dst").alias("host"), F.expr(f"cast(cast(rank as decimal(38,0)) * {DAMP} * weight div (out * {DAMP_OF}) as bigint)").alias("rank"))
+            .select(F.col("dst").alias("host"), F.expr(f"cast(cast(rank as decimal(38,0)) * {DAMP} * weight div (out * {DAMP_OF}) as bigint)").alias("rank"), none.alias("before"))
         )
-        fresh = seeds.select("host", F.expr(f"seed * {DAMP_OF - DAMP} div {DAMP_OF}").alias("rank"))
-        following = materialize(passed.union(fresh).groupBy("host").agg(F.sum("rank").alias("rank")), "rank")
+        fresh = seeds.select("host", F.expr(f"seed * {DAMP_OF - DAMP} div {DAMP_OF}").alias("rank"), none.alias("before"))
+        last = rank.select("host", none.alias("rank"), F.col("rank").alias("before"))
+        following = materialize(passed.union(fresh).union(last).groupBy("host").agg(F.sum("rank").alias("rank"), F.sum("before").alias("before")), "rank")
         discard(rank)
         rank = following
+        if (rank.agg(F.sum(F.abs(F.col("rank") - F.col("before")))).first()[0] or 0) <= tolerance:
+            break
     discard(shares)
-    return rank
+    slim = rank.select("host", "rank")
+    slim._scratch = rank._scratch
+    return slim
 
 
-def judge(pages: DataFrame, rules=RULES, rounds: int = ROUNDS) -> DataFrame:
+def judge(pages: DataFrame, rules=RULES, tolerance: int = TOLERANCE) -> DataFrame:
     """page_id, host, path, rule, verdict, trust, distrust of every page.
 
     Trusted seeds are the hosts of pages that a rule allows, blocked seeds those of pages
@@ -105,9 +122,9 @@ def judge(pages: DataFrame, rules=RULES, rounds: int = ROUNDS) -> DataFrame:
         ),
         "masses",
     )
-    trust = spread(links, masses.where("trusted > 0").select("host", F.col("trusted").alias("seed")), rounds)
+    trust = spread(links, masses.where("trusted > 0").select("host", F.col("trusted").alias("seed")), tolerance)
     backwards = links.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "weight")
-    distrust = spread(backwards, masses.where("distrusted > 0").select("host", F.col("distrusted").alias("seed")), rounds)
+    distrust = spread(backwards, masses.where("distrusted > 0").select("host", F.col("distrusted").alias("seed")), tolerance)
     scores = materialize(
         trust.select("host", F.col("rank").alias("trust"), F.lit(0).cast("long").alias("distrust"))
         .union(distrust.select("host", F.lit(0).cast("long").alias("trust"), F.col("rank").alias("distrust")))

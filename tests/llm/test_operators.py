@@ -286,6 +286,25 @@ def test_rules_and_trust(spark):
     assert urlfilter.judge(pages.limit(0)).count() == 0
 
 
+def test_trust_goes_as_far_as_links_do(spark):
+    """A chain of 25 hosts from a trusted page, a ring and a blocked end, against exact ranks."""
+    link = lambda *hosts: "".join(f'<a href="http://{h}/">' for h in hosts)
+    rows = [(0, "http://a.org/fr/x", link("h1.info"))] + [(i, f"http://h{i}.info/", link(f"h{i + 1}.info")) for i in range(1, 25)]
+    rows += [(100 + i, f"http://r{i}.info/", link(f"r{(i + 1) % 5}.info", *["x.net"] * (i == 0))) for i in range(5)] + [(200, "http://x.net/", "")]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    loose = urlfilter.UNIT // 500  # fewer rounds, the same way to stop
+    got = {r.host: (r.trust, r.distrust) for r in urlfilter.judge(pages, tolerance=loose).collect()}
+    for i in range(1, 24):
+        exact = urlfilter.UNIT * 0.15 * 0.85**i
+        assert abs(got[f"h{i}.info"][0] - exact) <= 50 and got[f"h{i}.info"][1] == 0
+    back = {f"r{i}.info": [f"r{(i + 1) % 5}.info"] + ["x.net"] * (i == 0) for i in range(5)}
+    indegree = {h: sum(h in to for to in back.values()) for h in [*back, "x.net"]}
+    rank = {h: 0.0 for h in indegree}
+    for _ in range(400):
+        rank = {h: 0.85 * sum(rank[to] / indegree[to] for to in back.get(h, [])) + 0.15 * (h == "x.net") for h in rank}
+    assert all(abs(got[h][1] / urlfilter.UNIT - r) < 0.012 for h, r in rank.items()) and got["r0.info"][1] > got["r4.info"][1] > got["r1.info"][1] > 0
+
+
 # 8. Language identification.
 
 
