@@ -62,6 +62,23 @@ def frontier_agg(mask: Column, dist: Column) -> Column:
     return frontier_prune(F.collect_list(F.struct(mask.cast("bigint").alias("mask"), dist.cast("bigint").alias("dist"))))
 
 
+def path_rows(hops: DataFrame) -> DataFrame:
+    """(qid, path): the edge rows of each path as one array in order, no longer than the
+    path. Repeated rows of a position count once."""
+    hop = F.struct("pos", "eid", "u", "v", "w", "mask")
+    return hops.groupBy("qid").agg(F.array_sort(F.collect_set(hop)).alias("path"))
+
+
+def path_weight(path: Column) -> Column:
+    """Sum of the weights along a path; 0 for the empty path, null for none."""
+    return F.aggregate(path, F.lit(0).cast("bigint"), lambda total, x: total + x["w"])
+
+
+def path_mask(path: Column) -> Column:
+    """Union of the labels along a path; empty for the empty path, null for none."""
+    return F.aggregate(path, F.lit(0).cast("bigint"), lambda labels, x: labels.bitwiseOR(x["mask"]))
+
+
 def frontier_join_rows(a: DataFrame, b: DataFrame, on: str) -> DataFrame:
     """Row form over a shared vertex: columns u, mask, dist of a and v, mask, dist of b."""
     x = a.select(F.col(on), "u", F.col("mask").alias("ma"), F.col("dist").alias("da"))

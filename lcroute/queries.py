@@ -314,6 +314,11 @@ def q_bucketed_big(spark, sf_dir):
     return index_.query(batch(spark, sf_dir).withColumn("labels", every).select("qid", "s", "t", "labels"))
 
 
+def restored(spark, sf_dir):
+    """Edge rows of the batch's shortest paths."""
+    return _once(spark, sf_dir, "paths", lambda: materialize(Q.query_paths(*index(spark, sf_dir), geo(spark, sf_dir), batch(spark, sf_dir)), "paths"))
+
+
 _PATH_OUT = "SELECT q.qid, CASE WHEN q.s = q.t THEN 0 ELSE r.d END AS dist, CASE WHEN q.s = q.t THEN 0 ELSE r.d END AS weight, true AS ok FROM q LEFT JOIN r ON r.qid = q.qid AND r.v = q.t"
 
 
@@ -323,13 +328,20 @@ def q_paths_weight(spark, sf_dir):
     ftree, bags = index(spark, sf_dir)
     asked = materialize(batch(spark, sf_dir), "batch")
     answers = materialize(Q.query_tree(ftree, bags, asked), "answers")
-    paths = materialize(Q.query_paths(ftree, bags, geo(spark, sf_dir), asked), "paths")
+    paths = restored(spark, sf_dir)
     weight = paths.groupBy("qid").agg(F.sum("w").alias("weight"))
     checked = L.is_allowed_path(paths, asked, answers)
     zero = F.when(F.col("dist") == 0, F.lit(0).cast("long"))
     return answers.join(weight, "qid", "left").join(checked, "qid").select("qid", "dist", F.coalesce("weight", zero).alias("weight"), "ok")
 
 
+@register("q_path_fold", _search(_GEO, _BATCH, out="SELECT q.qid, r.d AS weight, true AS allowed FROM q JOIN r ON r.qid = q.qid AND r.v = q.t WHERE q.s <> q.t"))
+def q_path_fold(spark, sf_dir):
+    """Weight and labels folded along each restored path as one array."""
+    paths = A.path_rows(restored(spark, sf_dir)).join(batch(spark, sf_dir), "qid")
+    return paths.select("qid", A.path_weight(F.col("path")).alias("weight"), A.is_subset(A.path_mask(F.col("path")), F.col("mask")).alias("allowed"))
+
+
 _PAIRS = W.batch_sql(5, W.CUSTOMERS, "customer", (15,), "duckdb")
 _PROFILE_SQL = _search(
     _GEO,

@@ -126,6 +126,12 @@ def test_paths_are_valid_and_weigh_the_distance(t12, asked):
     assert all(r.ok for r in L.is_allowed_path(paths, asked, answers).collect())
     first = [(r.u, r.v) for r in paths.where("qid = 1").orderBy("pos").collect()]
     assert first == [(3, 7), (7, 4)]
+    folded = A.path_rows(paths).select("qid", A.path_weight(F.col("path")).alias("weight"), A.path_mask(F.col("path")).alias("used")).collect()
+    walked = {i: (m, d) for i, (_, _, m, d) in enumerate(QUERIES) if d}
+    assert {r.qid: r.weight for r in folded} == {i: d for i, (_, d) in walked.items()}
+    assert all(r.used and r.used & ~walked[r.qid][0] == 0 for r in folded)
+    none = e.limit(1).select(F.lit(None).cast("array<struct<w:bigint,mask:bigint>>").alias("gone"), F.array().cast("array<struct<w:bigint,mask:bigint>>").alias("empty"))
+    assert tuple(none.select(A.path_weight(F.col("gone")), A.path_mask(F.col("gone")), A.path_weight(F.col("empty")), A.path_mask(F.col("empty"))).first()) == (None, None, 0, 0)
 
 
 def test_lca_and_work(spark, t12, asked):
